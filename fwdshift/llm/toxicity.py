@@ -5,8 +5,9 @@ earlier categories as features. In training these are out-of-fold predictions, s
 model never sees a probability that was fitted on its own row. The last link is the labelled
 category `toxic`; the earlier ones split the labelled documents by seed words (`SEEDS`).
 
-Features are presence of words (lower case) chosen on the training sample by the significance of
-their log odds; each model is an L2 logistic regression. The chain is fitted on at most `fit_rows`
+Features are words (lower case) and word beginnings of 4 to 6 letters, which cover inflections; a
+feature's value is the number of distinct words of the text that have it, at most 4. They are chosen
+on the training sample by the significance of their log odds; each model is an L2 logistic regression. The chain is fitted on at most `fit_rows`
 labelled documents (documented bound, least hash of doc_id first); scoring reads every text whole.
 The shipped model is bounded by `max_words` words, whatever the corpus' size.
 
@@ -44,32 +45,59 @@ class Chain:
     cut: float  # the threshold for `toxic` of the best F1 among out-of-fold predictions
 
     def score(self, texts: list[str | None]) -> np.ndarray:
+        """Probabilities (texts, categories)."""
         n = len(CHAIN)
         out = np.zeros((len(texts), n))
         linear = np.tile(self.intercepts, (len(texts), 1))
-        known = self.words.keys()
+        known = _Known(self.words)
         for i, t in enumerate(texts):
-            here = known & set(WORD.findall((t or "").lower()))
-            if here:
-                linear[i] += self.weights[:, [self.words[w] for w in here]].sum(1)
+            found: dict[int, int] = {}
+            for w in set(WORD.findall((t or "").lower())):
+                for f in known[w]:
+                    found[f] = min(found.get(f, 0) + 1, MOST)
+            if found:
+                linear[i] += self.weights[:, list(found)] @ np.array(list(found.values()), float)
         for c in range(n):
             out[:, c] = _sigmoid(linear[:, c] + out[:, :c] @ self.links[c, :c])
         return out
 
 
+MOST = 4
+
+
+def features(word: str) -> tuple[str, ...]:
+    """The word and its beginnings."""
+    return (word, *("^" + word[:k] for k in (4, 5, 6) if len(word) >= k))
+
+
+class _Known(dict):
+    """Word to the model's features that it has; forgets when it grows large."""
+
+    def __init__(self, index):
+        super().__init__()
+        self.index = index
+
+    def __missing__(self, word):
+        if len(self) > 300_000:
+            self.clear()
+        got = tuple(self.index[f] for f in features(word) if f in self.index)
+        self[word] = got
+        return got
+
+
 def _sigmoid(z):
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def _logistic(rows, cols, n, m, extra, y, l2=0.05, rounds=120):
-    """L2 logistic regression on a sparse 0/1 matrix plus dense `extra` columns; diagonally scaled steps."""
+def _logistic(rows, cols, vals, n, m, extra, y, l2=0.05, rounds=120):
+    """L2 logistic regression on a sparse matrix of counts plus dense `extra` columns; diagonally scaled steps."""
     k = extra.shape[1]
     w, v, b = np.zeros(m), np.zeros(k), 0.0
     gw, gv, gb = np.full(m, 1e-8), np.full(k, 1e-8), 1e-8
     for _ in range(rounds):
-        z = b + np.bincount(rows, w[cols], n) + extra @ v
+        z = b + np.bincount(rows, w[cols] * vals, n) + extra @ v
         r = _sigmoid(z) - y
-        dw, dv, db = np.bincount(cols, r[rows], m) + l2 * w, extra.T @ r + l2 * v, r.sum()
+        dw, dv, db = np.bincount(cols, r[rows] * vals, m) + l2 * w, extra.T @ r + l2 * v, r.sum()
         gw, gv, gb = gw + dw * dw, gv + dv * dv, gb + db * db
         w, v, b = w - 0.5 * dw / np.sqrt(gw), v - 0.5 * dv / np.sqrt(gv), b - 0.5 * db / np.sqrt(gb)
     return w, v, b
@@ -109,10 +137,17 @@ def fit_rows_to_chain(texts, toxic, folds=3, max_words=2000) -> Chain | None:
         return None
     bags = [set(WORD.findall((t or "").lower())) for t in texts]
     ys = [np.array([t and bool(bag & seeds) for t, bag in zip(toxic, bags)], float) for seeds in SEEDS.values()] + [toxic]
-    words = _select(bags, ys, max_words)
+    held_by = []
+    for bag in bags:
+        has: dict[str, int] = {}
+        for w in bag:
+            for f in features(w):
+                has[f] = has.get(f, 0) + 1
+        held_by.append(has)
+    words = _select(held_by, ys, max_words)
     index = {x: i for i, x in enumerate(words)}
-    at = [(i, index[x]) for i, bag in enumerate(bags) for x in sorted(bag & index.keys())]
-    rows, cols = np.array([a for a, _ in at], int), np.array([b for _, b in at], int)
+    at = [(i, index[x], min(has[x], MOST)) for i, has in enumerate(held_by) for x in sorted(has.keys() & index.keys())]
+    rows, cols, vals = (np.array([a[k] for a in at], int) for k in range(3))
     n, m, k = len(texts), len(words), len(CHAIN)
     weights, intercepts, links = np.zeros((k, m)), np.zeros(k), np.zeros((k, k))
     fold, held = np.arange(n) % folds, np.zeros((n, k))
@@ -121,10 +156,10 @@ def fit_rows_to_chain(texts, toxic, folds=3, max_words=2000) -> Chain | None:
         for f in range(folds):
             mine, out = fold[rows] != f, fold == f
             ids = np.cumsum(~out) - 1
-            w, v, b = _logistic(ids[rows[mine]], cols[mine], int((~out).sum()), m, extra[~out], y[~out])
-            z = b + np.bincount(rows, w[cols], n) + extra @ v
+            w, v, b = _logistic(ids[rows[mine]], cols[mine], vals[mine], int((~out).sum()), m, extra[~out], y[~out])
+            z = b + np.bincount(rows, w[cols] * vals, n) + extra @ v
             held[out, c] = _sigmoid(z[out])
-        weights[c], links[c, :c], intercepts[c] = _logistic(rows, cols, n, m, extra, y)
+        weights[c], links[c, :c], intercepts[c] = _logistic(rows, cols, vals, n, m, extra, y)
     return Chain(index, weights, intercepts, links, _best_cut(held[:, -1], toxic))
 
 
