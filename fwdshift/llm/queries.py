@@ -27,8 +27,20 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language import languages
+
+    return languages(table(spark, sf_dir, "documents"))
+
+
+def op10_license(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .license import licenses
+
+    return licenses(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontamination, op2_toxicity, op6_quality)}
+    return {f.__name__: f for f in (op1_decontamination, op2_toxicity, op6_quality, op9_language, op10_license)}
 
 
 OP1_SQL = r"""
