@@ -51,6 +51,12 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"))
 
 
+def op8_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring import repeats
+
+    return repeats(table(spark, sf_dir, "documents"))
+
+
 def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .language import languages
 
@@ -64,7 +70,7 @@ def op10_license(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontamination, op2_toxicity, op3_near_duplicates, op4_packing, op5_secrets, op6_quality, op7_token_counts, op9_language, op10_license)}
+    return {f.__name__: f for f in (op1_decontamination, op2_toxicity, op3_near_duplicates, op4_packing, op5_secrets, op6_quality, op7_token_counts, op8_substrings, op9_language, op10_license)}
 
 
 OP1_SQL = r"""
