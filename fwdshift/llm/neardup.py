@@ -256,7 +256,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, ro
     wanted = pairs.select(F.col("a").alias("k")).unionByName(pairs.select(F.col("b").alias("k"))).distinct()
     vector = pa.schema([("k", pa.binary()), ("v", pa.binary())])
     vectors = (
-        keyed.select("k", "text").join(wanted, "k", "left_semi")
+        keyed.select("k", "text").join(wanted.hint("merge"), "k", "left_semi")  # grows with the data: never broadcast
         .mapInArrow(arrow_rows(lambda c: {"k": c["k"], "v": [_vector(t, shipped.value[0]) for t in c["text"]]}, vector), "k binary, v binary")
     )
     vectors = staged(vectors.dropDuplicates(["k"]), "neardup-vectors")
