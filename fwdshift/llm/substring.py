@@ -41,8 +41,8 @@ START = 0xFFFF
 BLOCKS = pa.schema([("chunk", pa.int64()), ("bucket", pa.int64()), ("n", pa.int64()), ("keys", pa.binary()), ("left", pa.binary()), ("multi", pa.binary())])
 BLOCKS_DDL = "chunk bigint, bucket bigint, n bigint, keys binary, left binary, multi binary"
 STATES = pa.schema([("chunk", pa.int64()), ("bucket", pa.int64()), ("state", pa.binary())])
-SUFFIXES = pa.schema([("h", pa.int64()), *[(f"p{k}", pa.int64()) for k in LEVELS], ("doc_id", pa.int64()), ("start_word", pa.int64()), ("left", pa.int64()), ("tail", pa.binary())])
-SUFFIXES_DDL = "h bigint, " + ", ".join(f"p{k} bigint" for k in LEVELS) + ", doc_id bigint, start_word bigint, left bigint, tail binary"
+SUFFIXES = pa.schema([("doc_id", pa.int64()), ("start_word", pa.int32()), ("left", pa.int32()), ("tail", pa.binary())])
+SUFFIXES_DDL = "doc_id bigint, start_word int, left int, tail binary"
 FOUND = pa.schema([("doc_id", pa.int64()), ("start_word", pa.int64()), ("n_words", pa.int64()), ("occurrences", pa.int64()), ("repeat_id", pa.int64())])
 FOUND_DDL = "doc_id bigint, start_word bigint, n_words bigint, occurrences bigint, repeat_id bigint"
 
@@ -62,7 +62,7 @@ _POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     if len(_POWERS[0]) < n:
         for i, b in enumerate((_B, _INV)):
-            _POWERS[i] = np.cumprod(np.append(np.uint64(1), np.full(2 * n, b)))
+            _POWERS[i] = np.cumprod(np.append(np.uint64(1), np.full(n + n // 8, b)))
     return _POWERS[0][:n], _POWERS[1][:n]
 
 
@@ -75,9 +75,10 @@ class Chunk:
     """The words of several documents and their windows of n words."""
 
     def __init__(self, texts: list[str | None], n: int):
-        words = [(t or "").split() for t in texts]
+        words = [np.fromiter(map(_WORDS.__getitem__, (t or "").split()), np.uint64) for t in texts]
         lens = np.array([len(w) for w in words], np.int64)
-        self.words = np.fromiter((_WORDS[x] for w in words for x in w), np.uint64, int(lens.sum()))
+        self.words = np.concatenate(words) if words else np.empty(0, np.uint64)
+        del words
         size = len(self.words)
         up, self.down = _powers(size + 1)
         self.sums = np.append(np.uint64(0), np.cumsum(self.words * up[:size]))
@@ -185,10 +186,8 @@ def _suffixes(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
         tails.append(low[a:b].tobytes())
     ids = docs.column("doc_id").to_pylist()
     start = p == c.begin[p]
-    left = np.where(start, np.uint64(0), c.words[p - 1] | np.uint64(1)).view(np.int64)
-    arrays = [pa.array(c.h[at].view(np.int64))]
-    arrays += [pa.array(c.prefix(p, k if k <= n else n).view(np.int64)) for k in LEVELS]
-    arrays += [pa.array([ids[d] for d in c.doc[p]], pa.int64()), pa.array(p - c.begin[p]), pa.array(left), pa.array(tails, pa.binary())]
+    left = np.where(start, np.uint64(0), c.words[p - 1] | np.uint64(1)).astype(np.uint32).view(np.int32)  # 0: none
+    arrays = [pa.array([ids[d] for d in c.doc[p]], pa.int64()), pa.array((p - c.begin[p]).astype(np.int32)), pa.array(left), pa.array(tails, pa.binary())]
     return pa.Table.from_arrays(arrays, schema=SUFFIXES)
 
 
@@ -233,7 +232,7 @@ def _repeats(table: pa.Table, n: int) -> pa.Table:
     return pa.Table.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(5)], schema=FOUND)
 
 
-def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 8.0, range_windows: int = 2_000_000, group_mb: float = 16.0) -> DataFrame:
+def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 4.0, range_windows: int = 1_000_000, group_mb: float = 16.0) -> DataFrame:
     """(doc_id, start_word, n_words, occurrences, repeat_id): where maximal repeats begin, each with the longest one there.
 
     `occurrences` counts the places of that repeat; rows of equal repeat_id and n_words are its places,
@@ -252,13 +251,15 @@ def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 8.0,
     answered = asked.groupBy("bucket").applyInArrow(_answer, "chunk bigint, bucket bigint, state binary")
     suffixes = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _suffixes(d, s, min_words, bits), SUFFIXES_DDL)
     suffixes = staged(suffixes, "repeat-suffixes")
-    # the shortest prefix whose suffixes fit, by volume of the longest prefixes
-    narrow = suffixes.groupBy("h", *[f"p{k}" for k in LEVELS]).agg(F.sum(F.length("tail") + 64).alias("bytes"))
-    for k in LEVELS:
-        narrow = narrow.withColumn(f"v{k}", F.expr(f"sum(bytes) over (partition by p{k})"))
-    choice = F.lit(None).cast("bigint")
-    for k in reversed(LEVELS):
-        choice = F.when(F.col(f"v{k}") <= group_mb * 1e6, F.xxhash64(F.lit(k), f"p{k}")).otherwise(choice)
-    plan = narrow.select("h", F.coalesce(choice, F.xxhash64(F.lit(0), "h")).alias("g"))
-    grouped = suffixes.select("h", "doc_id", "start_word", "left", "tail").join(plan, "h")
+    prefix = lambda k: F.xxhash64(F.lit(k), F.expr(f"substring(tail, 1, {4 * k})"))
+    levels = [k for k in LEVELS if k < min_words] + [min_words]
+    volume = suffixes.groupBy(*[prefix(k).alias(f"p{k}") for k in levels]).agg(F.sum(F.length("tail") + 64).alias("bytes"))
+    volume = staged(volume, "repeat-volume")
+    # the prefixes whose suffixes don't fit go on to the next level; a level has at most (volume / group size) of them
+    grouped, key = suffixes, prefix(min_words)
+    for k in reversed(levels[:-1]):
+        large = volume.groupBy(f"p{k}").agg(F.sum("bytes").alias("bytes")).where(F.col("bytes") > group_mb * 1e6).select(f"p{k}", F.lit(True).alias(f"large{k}"))
+        grouped = grouped.join(large, prefix(k) == F.col(f"p{k}"), "left") if large.count() > 1_000_000 else grouped.join(F.broadcast(large), prefix(k) == F.col(f"p{k}"), "left")
+        key = F.when(F.col(f"large{k}"), key).otherwise(prefix(k))
+    grouped = grouped.select(key.alias("g"), "doc_id", "start_word", "left", "tail")
     return grouped.groupBy("g").applyInArrow(lambda t: _repeats(t, min_words), FOUND_DDL)
