@@ -111,10 +111,14 @@ def reach_properties(state: State) -> DataFrame:
     return r.join(state.classes, "ec").select("src", "dst", "lo", "hi")
 
 
-def by_prefix(props_: DataFrame, prefixes: DataFrame) -> DataFrame:
-    """(src, dst, lo, plen): the properties of given prefixes; each lies in one class."""
-    p = prefixes.select(F.col("lo").alias("plo"), "plen").distinct()
-    return props_.join(p, (F.col("lo") <= F.col("plo")) & (F.col("hi") >= ip.hi("plo", "plen"))).select("src", "dst", F.col("plo").alias("lo"), "plen")
+def by_prefix(props_: DataFrame, prefixes: DataFrame, *more: str) -> DataFrame:
+    """(src, dst, lo, plen, ...): the properties (src, dst, lo, hi, ...) of given prefixes, by the atom at which each begins."""
+    p = prefixes.select("lo", "plen").distinct()
+    return props_.join(p, "lo").select("src", "dst", "lo", "plen", *more)
+
+
+def by_prefix_delta(d: DataFrame, prefixes: DataFrame) -> DataFrame:
+    return by_prefix(d, prefixes, "diff").select("src", "dst", "lo", "diff")
 
 
 def apply(state: State, net: Network, threshold: float = 0.5, resume: bool = True) -> Step:
