@@ -75,5 +75,5 @@ def top_k(df: DataFrame, by: list[str], order: list, k: int) -> DataFrame:
 def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 16) -> DataFrame:
     """Inner join with the left side's keys spread over `salts` parts; the right side is repeated for each."""
     a = left.withColumn("_s", F.pmod(F.xxhash64(*left.columns), F.lit(salts)))
-    b = right.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("bigint"))
+    b = right.withColumn("_s", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
     return a.join(b, [*on, "_s"]).drop("_s")

@@ -206,6 +206,11 @@ def oracle_sql() -> dict[str, str]:
     q["n2_network_add_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 13, {184549376 + 256 * 17}")
     q["n2_network_del_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org WHERE lo <> {184549376 + 256}")
     q["n2_multipath_fib_delta"] = _n2_step("SELECT * FROM links", all_hops=(False, True))
+    q["n2_static_route_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 12, {184549376 + 65536}")
+    summary = _bgp_fib("fa", "d", "links", "og").replace("24 AS plen", "16 AS plen").replace("lo, 24, 100", "lo, 16, 0")
+    q["n2_aggregation_fib_delta"] = f"{n2}, og AS (SELECT 4 AS home, 184549376 AS lo), {summary} SELECT {FIB_COLS}, CAST(1 AS BIGINT) AS diff FROM fa"
+    pref = "fb AS (SELECT node, lo, plen, CASE WHEN node = 12 AND port < 100 THEN (SELECT pu FROM links WHERE u = 12 AND v = 5) ELSE port END AS port FROM fa)"
+    q["n2_local_pref_fib_delta"] = f"{n2}, {_bgp_fib('fa', 'd', 'links')}, {pref} {_minus('fa', 'fb', FIB_COLS)}"
     q["n2_reach_delta"] = f"WITH {N2} SELECT CAST(s AS BIGINT) AS src, CAST(home AS BIGINT) AS dst, CAST(lo AS BIGINT) AS lo, CAST(-1 AS BIGINT) AS diff FROM org, (SELECT DISTINCT u AS s FROM links WHERE u >= 12) WHERE s <> home AND lo = {184549376 + 256}"
     q["n2_load_balance"] = f"{n2}, {LOAD.format(d='d', l='links', name='lb')} SELECT {LB_COLS} FROM lb"
     q["n2_load_balance_delta"] = (
