@@ -69,7 +69,6 @@ def facts(links: DataFrame, speakers: DataFrame | None = None, policy: DataFrame
         raise ValueError(f"{n} links are too many to ship; split the network by area first")
     f = Facts()
     by = defaultdict(list)
-    have = links.columns
     for r in links.toLocalIterator():
         d = r.asDict()
         by[r["u"]].append((r["v"], r["pu"], r["pv"], d.get("cost", 1), d.get("kind", "ebgp"), bool(d.get("client", False)), bool(d.get("of_client", False))))
@@ -88,7 +87,6 @@ def facts(links: DataFrame, speakers: DataFrame | None = None, policy: DataFrame
     if aggregates is not None:
         for r in aggregates.collect():
             f.summaries.setdefault((r["lo"], r["plen"]), {})[r["node"]] = bool(r["summary_only"])
-    del have
     return f
 
 
@@ -288,30 +286,26 @@ def _final(rounds: list[dict]) -> dict:
     return out
 
 
-def _with_summaries(f: Facts, proto: str, origins: dict, run) -> list:
-    """Run all prefixes, then the summaries that their routes bring up."""
-    rows, up = [], defaultdict(dict)
+def _run_all(f: Facts, proto: str, origins: dict, run) -> list:
     hide = _summary_parts(f, origins)
-    for (lo, plen), origin in sorted(origins.items()):
-        rounds = run(lo, plen, origin, hide.get((lo, plen), {}))
-        rows += _rows(proto, lo, plen, rounds)
-        if f.summaries and proto == "bgp":
-            end = _final(rounds)
-            for (slo, splen), nodes in f.summaries.items():
-                if splen < plen and lo - lo % (1 << (32 - splen)) == slo:
-                    for n in nodes:
-                        if end.get(n):
-                            up[slo, splen][n] = _local(proto, n, 0, 0, (), n)
-    for (lo, plen), origin in sorted(up.items()):
-        if (lo, plen) not in origins:
-            rows += _rows(proto, lo, plen, scratch(f, proto, lo, plen, origin, {}))
-    return rows
+    return [x for (lo, plen), origin in sorted(origins.items()) for x in _rows(proto, lo, plen, run(lo, plen, origin, hide.get((lo, plen), {})))]
+
+
+def _summary_origins(trace: DataFrame, f: Facts) -> DataFrame:
+    """Summaries come up at the nodes that have a route to a covered component at the end."""
+    spark = trace.sparkSession
+    table = spark.createDataFrame([(n, lo, plen) for (lo, plen), nodes in f.summaries.items() for n in nodes], "node long, slo long, splen int")
+    end = rib(trace).where("rank = 1").select("node", "lo", "plen").join(F.broadcast(table), "node")
+    size = F.call_function("shiftleft", F.lit(1).cast("bigint"), 32 - F.col("splen"))
+    hit = end.where((F.col("plen") > F.col("splen")) & (F.col("lo") - F.pmod(F.col("lo"), size) == F.col("slo")))
+    return hit.select("node", F.col("slo").alias("lo"), F.col("splen").alias("plen"), F.lit(0).alias("port"), F.lit(0).cast("bigint").alias("med"), F.lit("").alias("as_path")).distinct()
 
 
 def simulate(origins: DataFrame, f: Facts, proto: str = "bgp", groups: int | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """Trace of all prefixes of origins(node, lo, plen, port, med, as_path), from scratch.
 
-    Summaries that several groups bring up are made unique by prefix, node and round.
+    Summaries follow in a second pass: their origins are the distinct nodes with a covered component
+    in any group, so no group needs another one's routes.
     """
     spark = origins.sparkSession
     shipped = spark.sparkContext.broadcast(f)
@@ -319,12 +313,20 @@ def simulate(origins: DataFrame, f: Facts, proto: str = "bgp", groups: int | Non
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         facts_ = shipped.value
-        rows = _with_summaries(facts_, proto, _origins(pdf, proto), lambda lo, plen, o, hide: scratch(facts_, proto, lo, plen, o, hide, max_rounds))
+        rows = _run_all(facts_, proto, _origins(pdf, proto), lambda lo, plen, o, hide: scratch(facts_, proto, lo, plen, o, hide, max_rounds))
         return pd.DataFrame(rows, columns=["proto", "lo", "plen", "node", "iter", "best"])
 
-    gid = F.pmod(F.xxhash64("lo", "plen"), F.lit(groups)) if not f.summaries else F.lit(0)
+    gid = F.pmod(F.xxhash64("lo", "plen"), F.lit(groups))
     trace = origins.select("node", "lo", "plen", "port", "med", "as_path").withColumn("gid", gid).groupBy("gid").applyInPandas(run, TRACE)
-    return trace.dropDuplicates(["lo", "plen", "node", "iter"]) if f.summaries else trace
+    if not f.summaries or proto != "bgp":
+        return trace
+    from ..state import staged
+
+    trace = staged(trace, "trace")
+    plain = Facts(**{**f.__dict__, "summaries": {}})
+    own = origins.select("lo", "plen").distinct()
+    more = simulate(_summary_origins(trace, f).join(own, ["lo", "plen"], "left_anti").select("node", "lo", "plen", "port", "med", "as_path"), plain, proto, groups, max_rounds)
+    return trace.unionByName(more)
 
 
 def update(trace: DataFrame, origins: DataFrame, old: Facts, new: Facts, changed_origins: DataFrame | None = None, proto: str = "bgp", groups: int | None = None) -> DataFrame:

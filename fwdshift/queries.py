@@ -111,7 +111,7 @@ pod AS (SELECT p.i AS pod, a.i AS i, b.i AS j FROM range(4) p(i), range(2) a(i),
 und AS (SELECT i * 2 + j AS a, 4 + pod * 2 + i AS b FROM pod UNION SELECT 4 + pod * 2 + i, 12 + pod * 2 + j FROM pod),
 links AS MATERIALIZED (
   SELECT u, v, 1 AS cost, row_number() OVER (PARTITION BY u ORDER BY v) AS pu FROM (SELECT a AS u, b AS v FROM und UNION ALL SELECT b, a FROM und)),
-org AS (SELECT c_custkey % 8 + 12 AS home, 184549376 + 256 * c_custkey AS lo FROM customer WHERE c_custkey <= 16)"""
+org AS (SELECT c_custkey % 8 + 12 AS home, 184549376 + 256 * c_custkey AS lo FROM customer)"""
 
 
 def _bgp_fib(name: str, dist: str, links: str, org: str = "org", all_hops: bool = False) -> str:
@@ -203,10 +203,10 @@ def oracle_sql() -> dict[str, str]:
     q["n2_interface_up_fib_delta"] = f"SELECT node, lo, plen, port, -diff AS diff FROM ({_n2_step(down)})"
     q["n2_neighbor_del_fib_delta"] = _n2_step("SELECT * FROM links WHERE NOT (u IN (4, 12) AND v IN (4, 12))")
     q["n2_neighbor_add_fib_delta"] = _n2_step("SELECT * FROM links UNION ALL SELECT 4, 18, 1, 50 UNION ALL SELECT 18, 4, 1, 50")
-    q["n2_network_add_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 13, {184549376 + 256 * 17}")
+    q["n2_network_add_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 13, 184549120")
     q["n2_network_del_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org WHERE lo <> {184549376 + 256}")
     q["n2_multipath_fib_delta"] = _n2_step("SELECT * FROM links", all_hops=(False, True))
-    q["n2_static_route_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 12, {184549376 + 65536}")
+    q["n2_static_route_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 12, 201326592")
     summary = _bgp_fib("fa", "d", "links", "og").replace("24 AS plen", "16 AS plen").replace("lo, 24, 100", "lo, 16, 0")
     q["n2_aggregation_fib_delta"] = f"{n2}, og AS (SELECT 4 AS home, 184549376 AS lo), {summary} SELECT {FIB_COLS}, CAST(1 AS BIGINT) AS diff FROM fa"
     pref = "fb AS (SELECT node, lo, plen, CASE WHEN node = 12 AND port < 100 THEN (SELECT pu FROM links WHERE u = 12 AND v = 5) ELSE port END AS port FROM fa)"
@@ -217,15 +217,16 @@ def oracle_sql() -> dict[str, str]:
         f"{n2}, cut AS MATERIALIZED ({down}), {_dist('e', 'cut', 12)}, {LOAD.format(d='d', l='links', name='lb')}, {LOAD.replace('pw', 'pv').format(d='e', l='cut', name='lc')} {_minus('lb', 'lc', LB_COLS)}"
     )
     q["n2_survives_single_failure"] = f"WITH {N2} SELECT CAST(u AS BIGINT) AS src, CAST(lo AS BIGINT) AS lo FROM (SELECT DISTINCT u FROM links), org WHERE u <> home"
-    q["n3_reach_survives_single_failure"] = """
-WITH RECURSIVE r1 AS (SELECT s_suppkey AS s FROM supplier JOIN nation ON s_nationkey = n_nationkey WHERE n_regionkey = 1),
+    n3 = """
+WITH RECURSIVE r1 AS (SELECT s_suppkey AS s FROM supplier JOIN nation ON s_nationkey = n_nationkey WHERE n_regionkey = {r}),
 chain AS (SELECT s AS a, lead(s) OVER (ORDER BY s) AS b FROM r1),
 li AS (SELECT DISTINCT l_orderkey AS o, l_suppkey AS s FROM lineitem WHERE l_suppkey IN (SELECT s FROM r1)),
 top AS (SELECT x.s AS a, y.s AS b FROM li x JOIN li y ON x.o = y.o AND x.s < y.s GROUP BY 1, 2 ORDER BY count(*) DESC, 1, 2 LIMIT (SELECT count(*) // 2 FROM r1)),
 und AS MATERIALIZED (SELECT a, b FROM chain WHERE b IS NOT NULL UNION SELECT a, b FROM top),
 dir AS MATERIALIZED (SELECT e.a AS fa, e.b AS fb, x.u, x.v FROM und e, (SELECT a AS u, b AS v FROM und UNION ALL SELECT b, a FROM und) x WHERE NOT (x.u = e.a AND x.v = e.b OR x.u = e.b AND x.v = e.a)),
 r(fa, fb, s, t) AS (SELECT und.a, und.b, r1.s, r1.s FROM und, r1 UNION SELECT r.fa, r.fb, r.s, d.v FROM r JOIN dir d ON d.fa = r.fa AND d.fb = r.fb AND d.u = r.t)
-SELECT CAST(s AS BIGINT) AS src, CAST(t AS BIGINT) AS dst FROM r WHERE s <> t GROUP BY 1, 2 HAVING count(*) = (SELECT count(*) FROM und)"""
+SELECT CAST({r} AS BIGINT) AS region, CAST(s AS BIGINT) AS src, CAST(t AS BIGINT) AS dst FROM r WHERE s <> t GROUP BY 2, 3 HAVING count(*) = (SELECT count(*) FROM und)"""
+    q["n3_reach_survives_single_failure"] = " UNION ALL ".join(f"SELECT * FROM ({n3.format(r=r)})" for r in range(3))
 
     q["n4_fib_snapshot"] = f"WITH {N4}, {_at('fa', W.CUT)} SELECT {FIB_COLS} FROM fa"
     q["n4_fib_delta"] = f"{N4_PAIR} {_minus('fa', 'fb', FIB_COLS)}"
@@ -245,9 +246,9 @@ SELECT CAST(node AS BIGINT) AS node, CAST(old_port AS BIGINT) AS old_port, CAST(
     q["n4_ec_count"] = f"WITH {N4}, {_at('fa', W.CUT)}, {ATOMS}, {CLASSES.format(atoms='atom', fib='fa')}"
     both = ATOMS.replace("FROM fa", "FROM fu")
     q["n4_ec_update"] = f"{N4_PAIR}, fu AS (SELECT lo, plen FROM fa UNION SELECT lo, plen FROM fb), {both}, {CLASSES.format(atoms='atom', fib='fb')}"
-    points = "pt AS (SELECT p_partkey, 201326592 + (p_partkey // 4) * 256 + 1 AS addr FROM part)"
-    q["n4_lpm_lookup"] = f"WITH {N4}, {_at('fa', W.CUT)}, {points} SELECT p_partkey, CAST(max(plen) AS BIGINT) AS plen, CAST(arg_max(port, plen) AS BIGINT) AS port FROM pt LEFT JOIN (SELECT * FROM fa WHERE node = 7) f ON addr - addr % (1::BIGINT << (32 - plen)) = f.lo GROUP BY 1"
-    q["n4_acl_first_match"] = f"WITH {N4}, r AS (SELECT row_number() OVER (ORDER BY ts, l_orderkey, l_linenumber) AS seq, lo, lo + (1::BIGINT << (32 - plen)) - 1 AS hi, acl FROM log WHERE node = 7), {points} SELECT p_partkey, CAST(min(seq) AS BIGINT) AS seq, CAST(arg_min(CAST(acl AS INT), seq) AS BIGINT) AS permit FROM pt JOIN r ON addr BETWEEN lo AND hi GROUP BY 1"
+    points = "pt AS (SELECT p_partkey, n_nationkey AS node, 201326592 + (p_partkey // 4) * 256 + 1 AS addr FROM part CROSS JOIN nation)"
+    q["n4_lpm_lookup"] = f"WITH {N4}, {_at('fa', W.CUT)}, {points} SELECT CAST(pt.node AS BIGINT) AS node, p_partkey, CAST(coalesce(a.plen, b.plen, 0) AS BIGINT) AS plen, CAST(coalesce(a.port, b.port, 0) AS BIGINT) AS port FROM pt LEFT JOIN fa a ON a.node = pt.node AND a.plen = 24 AND a.lo = addr - addr % 256 LEFT JOIN fa b ON b.node = pt.node AND b.plen = 20 AND b.lo = addr - addr % 4096"
+    q["n4_acl_first_match"] = f"WITH {N4}, r AS (SELECT node, row_number() OVER (PARTITION BY node ORDER BY ts, l_orderkey, l_linenumber) AS seq, lo, plen, acl FROM log), {points} SELECT CAST(pt.node AS BIGINT) AS node, p_partkey, CAST(min(seq) AS BIGINT) AS seq, CAST(arg_min(CAST(acl AS INT), seq) AS BIGINT) AS permit FROM pt JOIN r ON r.node = pt.node AND r.lo = CASE WHEN r.plen = 24 THEN addr - addr % 256 ELSE addr - addr % 4096 END GROUP BY 1, 2"
 
     ev = "(SELECT *, CAST(json_extract(props, '$.k') AS INT) AS k FROM events)"
     q["n5_hourly_churn"] = f"SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H') AS hour, count(*) FILTER (WHERE event_type IN ('click', 'error', 'purchase') AND k < 2) AS n, count(*) FILTER (WHERE event_type = 'signup' AND k = 0) AS edits FROM {ev} GROUP BY 1"
@@ -269,7 +270,7 @@ SELECT conv_id, turn, CAST(sum(greatest(n, 0)) AS BIGINT) AS added, CAST(sum(gre
     q["w1_update_sizes"] = f"WITH {N4} SELECT strftime(ts, '%Y-%m') AS month, count(*) FILTER (WHERE NOT acl) AS fwd_rules, count(*) FILTER (WHERE acl) AS acl_rules, count(DISTINCT node) AS devices FROM log GROUP BY 1"
     q["w1_update_cube"] = f"WITH {N4} SELECT CAST(node % 5 AS VARCHAR) AS region, CASE WHEN acl THEN 'acl' ELSE 'fwd' END AS kind, count(*) AS rules FROM log GROUP BY CUBE (1, 2)"
     w8 = f"""
-e AS (SELECT event_id, event_type, k, ntile(67) OVER (ORDER BY event_id) AS step, event_id % 50 AS link FROM {ev} WHERE event_id < 1000),
+e AS (SELECT event_id, event_type, k, ntile(67) OVER (ORDER BY event_id) AS step, event_id % 50 AS link FROM {ev}),
 g AS (SELECT s.step, l.link FROM range(1, 68) s(step), range(50) l(link)),
 snap AS (SELECT g.step, g.link,
   coalesce((SELECT arg_max(CASE WHEN event_type = 'error' THEN 1 ELSE 0 END, event_id) FROM e WHERE e.link = g.link AND e.step <= g.step AND (event_type = 'error' AND k < 25 OR event_type IN ('click', 'signup'))), 0) AS down,

@@ -78,10 +78,11 @@ def fat_tree_links(spark: SparkSession, k: int) -> DataFrame:
     return with_ports(up.unionByName(down).withColumn("cost", F.lit(1)))
 
 
-def fat_tree_origins(spark: SparkSession, d: str, k: int, each: int = 2) -> DataFrame:
+def fat_tree_origins(spark: SparkSession, d: str, k: int) -> DataFrame:
+    """One /24 a customer, dealt to the edge switches by key."""
     h = k // 2
     edges, edge0 = k * h, h * h + k * h
-    c = table(spark, d, "customer").select("c_custkey").where(F.col("c_custkey") <= edges * each)
+    c = table(spark, d, "customer").select("c_custkey")
     return origin_rows(c.withColumn("n", F.col("c_custkey") % edges + edge0), "n", F.lit(CUSTOMER_NET) + 256 * F.col("c_custkey"))
 
 

@@ -155,13 +155,13 @@ def n1_pairs_moved_by_failure(spark: SparkSession, d: str) -> DataFrame:
 # --- N2(k) ---
 
 
-def n2(spark: SparkSession, d: str, k: int = 4, max_paths: int = 1, each: int = 2):
+def n2(spark: SparkSession, d: str, k: int = 4, max_paths: int = 1):
     links = staged(N.fat_tree_links(spark, k), "n2-links")
-    return links, N.fat_tree_origins(spark, d, k, each), N.fat_tree_speakers(links, max_paths)
+    return links, N.fat_tree_origins(spark, d, k), N.fat_tree_speakers(links, max_paths)
 
 
-def n2_network(spark: SparkSession, d: str, k: int = 4, max_paths: int = 1, each: int = 2) -> engine.Network:
-    links, origins, speakers = n2(spark, d, k, max_paths, each)
+def n2_network(spark: SparkSession, d: str, k: int = 4, max_paths: int = 1) -> engine.Network:
+    links, origins, speakers = n2(spark, d, k, max_paths)
     ports = links.groupBy("u").agg(F.max("v").alias("m")).where("u > m").select(F.col("u").alias("node"))
     return engine.Network(links, origins, ports, speakers=speakers)
 
@@ -222,7 +222,7 @@ def n2_neighbor_add_fib_delta(spark: SparkSession, d: str) -> DataFrame:
 
 
 def n2_network_add_fib_delta(spark: SparkSession, d: str) -> DataFrame:
-    return _bgp_step(spark, d, origins=lambda o: o.unionByName(spark.createDataFrame([(13, N.CUSTOMER_NET + 256 * 17, 24, 100, 0, "")], o.schema)))
+    return _bgp_step(spark, d, origins=lambda o: o.unionByName(spark.createDataFrame([(13, N.CUSTOMER_NET - 256, 24, 100, 0, "")], o.schema)))
 
 
 def n2_network_del_fib_delta(spark: SparkSession, d: str) -> DataFrame:
@@ -254,7 +254,7 @@ def n2_aggregation_fib_delta(spark: SparkSession, d: str) -> DataFrame:
 def n2_static_route_fib_delta(spark: SparkSession, d: str) -> DataFrame:
     """A static route at edge switch 12 that is also advertised."""
     l, o, s = n2(spark, d)
-    static = spark.createDataFrame([(12, N.CUSTOMER_NET + 65536, 24, 100)], "node long, lo long, plen int, port int")
+    static = spark.createDataFrame([(12, N.RULE_NET, 24, 100)], "node long, lo long, plen int, port int")
     redist = spark.createDataFrame([(12, "static", 0)], "node long, from_proto string, metric long")
     more = o.unionByName(routing.redistribute(routing.static_rib(static), redist).select(*o.columns))
     f = routing.facts(l, s)
@@ -292,10 +292,14 @@ def n2_survives_single_failure(spark: SparkSession, d: str) -> DataFrame:
 
 
 def n3_reach_survives_single_failure(spark: SparkSession, d: str) -> DataFrame:
-    """Provider topology of region 1: which router pairs stay connected under every single link failure."""
-    links = staged(N.provider_links(spark, d, 1), "n3-links")
-    lost = failures.lost_by_link(N.loopbacks(links, "u"), links, routing.facts(links))
-    return rendered(failures.survive(lost).select("src", F.col("lo").alias("dst")))
+    """Provider topologies of three regions: which router pairs stay connected under every single link failure."""
+    out = None
+    for region in range(3):
+        links = staged(N.provider_links(spark, d, region), "n3-links")
+        lost = failures.lost_by_link(N.loopbacks(links, "u"), links, routing.facts(links))
+        one = failures.survive(lost).select(F.lit(region).alias("region"), "src", F.col("lo").alias("dst"))
+        out = one if out is None else out.unionByName(one)
+    return rendered(out)
 
 
 # --- N4: bulk rules ---
@@ -350,21 +354,27 @@ def n4_ec_update(spark: SparkSession, d: str) -> DataFrame:
     return rendered(c.agg(F.count("*").alias("atoms"), F.count_distinct("ec").alias("ecs")))
 
 
+def _part_addresses(spark: SparkSession, d: str) -> DataFrame:
+    """Every part's address at every device."""
+    addr = table(spark, d, "part").select("p_partkey", (F.lit(N.RULE_NET) + F.floor(F.col("p_partkey") / 4) * 256 + 1).cast("bigint").alias("addr"))
+    nodes = table(spark, d, "nation").select(F.col("n_nationkey").cast("bigint").alias("node"))  # 25 rows
+    return addr.crossJoin(F.broadcast(nodes))
+
+
 def n4_lpm_lookup(spark: SparkSession, d: str) -> DataFrame:
-    """The port at device 7 for every part's address."""
-    rules = staged(N.rules_at(N.rule_log(spark, d), CUT).where("node = 7"), "n4").select("lo", "plen", "port")
-    points = table(spark, d, "part").select("p_partkey", (F.lit(N.RULE_NET) + F.floor(F.col("p_partkey") / 4) * 256 + 1).cast("bigint").alias("addr"))
-    return rendered(joins.lpm_join(points, rules).select("p_partkey", "plen", "port"))
+    """The port at every device for every part's address; 0 where no rule matches."""
+    rules = staged(N.rules_at(N.rule_log(spark, d), CUT), "n4")
+    found = joins.lpm_join(_part_addresses(spark, d), rules, ("node",)).fillna(0, ["plen", "port"])
+    return rendered(found.select("node", "p_partkey", "plen", "port"))
 
 
 def n4_acl_first_match(spark: SparkSession, d: str) -> DataFrame:
-    """Log rows with the mark of an access list as rules of their range; for every part's address at device 7 the first by order decides."""
-    log = N.rule_log(spark, d).where("node = 7")
+    """Log rows as rules of an access list over their range; for every part's address at a device the first by order decides."""
+    log = N.rule_log(spark, d)
     order = F.row_number().over(Window.partitionBy("node").orderBy("ts", "l_orderkey", "l_linenumber"))
-    rules = log.select(order.alias("seq"), "lo", ip.hi("lo", "plen").alias("hi"), "acl")
-    points = table(spark, d, "part").select("p_partkey", (F.lit(N.RULE_NET) + F.floor(F.col("p_partkey") / 4) * 256 + 1).cast("bigint").alias("addr"))
-    hit = joins.range_join(points, rules, "addr", "lo", "hi")
-    return rendered(hit.groupBy("p_partkey").agg(F.min("seq").alias("seq"), F.min_by(F.col("acl").cast("int"), "seq").alias("permit")))
+    rules = log.select("node", order.alias("seq"), "lo", ip.hi("lo", "plen").alias("hi"), "acl")
+    hit = joins.range_join(_part_addresses(spark, d), rules, "addr", "lo", "hi", ("node",), bits=12)
+    return rendered(hit.groupBy("node", "p_partkey").agg(F.min("seq").alias("seq"), F.min_by(F.col("acl").cast("int"), "seq").alias("permit")))
 
 
 # --- N5-N7, W1, W8 ---
@@ -458,7 +468,7 @@ def w8_snapshots(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _snapshots(spark: SparkSession, d: str) -> DataFrame:
-    e = table(spark, d, "events").where("event_id < 1000").select("event_id", "event_type", F.from_json("props", "k int").getField("k").alias("k"))
+    e = table(spark, d, "events").select("event_id", "event_type", F.from_json("props", "k int").getField("k").alias("k"))
     e = e.withColumn("step", F.ntile(67).over(Window.orderBy("event_id"))).withColumn("link", F.col("event_id") % 50)
     down = F.when((F.col("event_type") == "error") & (F.col("k") < 25), 1).when(F.col("event_type").isin("click", "signup"), 0)
     extra = F.when((F.col("event_type") == "purchase") & (F.col("k") < 25), 1 + F.col("k") % 10)
