@@ -24,11 +24,26 @@ def shared_dir(spark: SparkSession) -> str:
     return _LOCAL_FALLBACK[0]
 
 
-def staged(df: DataFrame, label: str) -> DataFrame:
-    """Cut lineage: write `df` as Parquet into the shared folder and read it back."""
-    path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def staged(df: DataFrame, label: str, clean: bool = False) -> DataFrame:
+    """Cut lineage: write `df` as Parquet into the shared folder and read it back.
+
+    clean: the shuffle files behind `df` are large and no longer needed once it is written; they are
+    removed at the end of the write (a setting of the session, put back afterwards).
+    """
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    before = spark.conf.get(CLEANUP, None)
+    if clean:
+        spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if clean:
+            spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

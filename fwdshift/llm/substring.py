@@ -49,7 +49,7 @@ FOUND_DDL = "doc_id bigint, start_word bigint, n_words bigint, occurrences bigin
 
 class _Words(dict):
     def __missing__(self, w):
-        if len(self) > 300_000:
+        if len(self) > 150_000:
             self.clear()
         self[w] = got = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
         return got
@@ -232,7 +232,7 @@ def _repeats(table: pa.Table, n: int) -> pa.Table:
     return pa.Table.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(5)], schema=FOUND)
 
 
-def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 4.0, range_windows: int = 1_000_000, group_mb: float = 16.0) -> DataFrame:
+def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0, range_windows: int = 600_000, group_mb: float = 8.0) -> DataFrame:
     """(doc_id, start_word, n_words, occurrences, repeat_id): where maximal repeats begin, each with the longest one there.
 
     `occurrences` counts the places of that repeat; rows of equal repeat_id and n_words are its places,
@@ -245,12 +245,12 @@ def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 4.0,
     words = max(2, chars // 5)
     bits = min(62, math.ceil(math.log2(words)) + 12)
     buckets = max(1, math.ceil(words / range_windows))
-    parts = max(chunks, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    parts = max(math.ceil(chunks / 16), int(spark.conf.get("spark.sql.shuffle.partitions")))  # several chunks a partition, one in memory at a time
     keyed = texts.withColumn("chunk", F.pmod(F.xxhash64("text", "doc_id"), F.lit(chunks))).repartition(parts, "chunk")
     asked = keyed.groupBy("chunk").applyInArrow(lambda t: _ask(t, min_words, bits, buckets), BLOCKS_DDL)
     answered = asked.groupBy("bucket").applyInArrow(_answer, "chunk bigint, bucket bigint, state binary")
     suffixes = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _suffixes(d, s, min_words, bits), SUFFIXES_DDL)
-    suffixes = staged(suffixes, "repeat-suffixes")
+    suffixes = staged(suffixes, "repeat-suffixes", clean=True)
     prefix = lambda k: F.xxhash64(F.lit(k), F.expr(f"substring(tail, 1, {4 * k})"))
     levels = [k for k in LEVELS if k < min_words] + [min_words]
     volume = suffixes.groupBy(*[prefix(k).alias(f"p{k}") for k in levels]).agg(F.sum(F.length("tail") + 64).alias("bytes"))
