@@ -247,6 +247,31 @@ def replay(f: Facts, proto: str, lo: int, plen: int, origin: dict, blocked: dict
     return rounds, evaluated
 
 
+def warm(f: Facts, proto: str, lo: int, plen: int, origin: dict, best: dict, touched: set, max_rounds: int = MAX_ROUNDS) -> tuple[dict, int]:
+    """Best routes by going on from converged ones instead of replaying rounds, and how many nodes were evaluated.
+
+    Routes whose chain of next hops crosses a touched node are dropped first, so that no stale cost
+    counts up. Where several stable states exist it may settle in another one than a run from scratch.
+    """
+    stale, size = set(touched), -1
+    while size != len(stale):
+        size = len(stale)
+        stale |= {n for n, rs in best.items() if any(r[NH] in stale and r[NH] != n for r in rs)}
+    now = {n: rs for n, rs in best.items() if n not in stale}
+    todo = stale | origin.keys() | {p[0] for n in stale for p in f.links.get(n, ())}
+    rounds = evaluated = 0
+    while todo:
+        rounds += 1
+        if rounds > max_rounds:
+            raise ValueError(f"no stable state for prefix {lo}/{plen} ({proto})")
+        evaluated += len(todo)
+        fresh = {u: _decide(f, proto, u, lo, plen, origin, lambda v: now.get(v, ()), {}) for u in todo}
+        moved = {u for u, b in fresh.items() if b != now.get(u, ())}
+        now.update({u: fresh[u] for u in moved})
+        todo = {p[0] for u in moved for p in f.links.get(u, ())}
+    return {n: b for n, b in now.items() if b}, evaluated
+
+
 def _encode(routes: tuple) -> str:
     return json.dumps([[*r[:1], list(r[PATH]), *r[2:8], list(r[COMM]), r[SOURCE], bool(r[10]) if len(r) > 10 else False] for r in routes], separators=(",", ":"))
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from fwdshift import engine
 from fwdshift.functions import ip
 from fwdshift.operators import delta, joins
-from fwdshift.plans import baselines, failures, model, props, routing, select
+from fwdshift.plans import baselines, failures, model, props, routing, rules, select
 from fwdshift.sources import config, networks as N
 from fwdshift.state import load, save
 
@@ -76,6 +76,30 @@ def test_replay_of_origins():
         assert routing.replay(f, "igp", 0, 24, one, {}, down, {b})[0] == up
 
 
+def test_warm_start_settles_where_scratch_does():
+    r = random.Random(3)
+    for _ in range(120):
+        f, pairs = random_net(r, r.randint(4, 10), r.randint(1, 6), False)
+        home = r.randrange(len(f.asn))
+        origin = {home: routing._local("igp", home, 100, 0, (), home)}
+        a, b = r.choice(pairs)
+        g = drop_link(f, a, b)
+        f, g = (f, g) if r.random() < 0.5 else (g, f)
+        old = routing._final(routing.scratch(f, "igp", 0, 24, origin, {}))
+        want = {n: x for n, x in routing._final(routing.scratch(g, "igp", 0, 24, origin, {})).items() if x}
+        assert routing.warm(g, "igp", 0, 24, origin, old, {a, b})[0] == want
+
+
+def test_rules(spark):
+    links = N.fat_tree_links(spark, 4)
+    origins = N.loopbacks(links, "u")
+    got = rows(rules.evaluate("igp", {"links": links, "origins": origins}, "best").select("node", "lo", "plen", "nh", "cost"))
+    assert got == rows(routing.igp_dataframe(origins, links).select("node", "lo", "plen", "nh", "cost"))
+    assert rules.dependency_graph("igp") == {"own": {"origins"}, "received": {"best", "links"}, "best": {"own", "received"}}
+    assert rules.inputs("igp") == {"origins", "links"} and rules.recursive("igp") == {"best", "received"}
+    assert rules.affected("igp", {"links"}) == {"received", "best"}
+
+
 def test_oscillation_is_reported():
     f = routing.Facts()
     # three routers around the origin, each prefers what its clockwise neighbour tells
