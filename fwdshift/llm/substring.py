@@ -13,7 +13,8 @@ preceded by different words is a maximal repeat.
 
 Windows are told apart by hashes whose width grows with the corpus (12 bits beyond its size); a clash
 only lets a suffix through that the tree then drops. The preceding word is compared by 16 bits, so a
-repeat may be missed with odds of 1 in 65,536.
+repeat may be missed with odds of 1 in 65,536. Words of suffixes are compared by 24 bits, so a repeat's
+end may be set a word too far with odds of 1 in 16.7 million.
 
 Defined results: null texts and those of fewer than `min_words` words have no repeat; equal texts and
 repeated rows are repeats of each other; repeats within one text count; a null doc_id is carried as it
@@ -35,6 +36,7 @@ from .common import pick_docs, staged
 
 MIN_WORDS = 50
 LEVELS = (1, 4, 16)
+WIDTH = 3  # bytes that stand for a word of a suffix
 _B = np.uint64(0x9E3779B97F4A7C15)
 _INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 START = 0xFFFF
@@ -181,7 +183,7 @@ def _suffixes(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
     last = pos[np.flatnonzero(stop)][np.cumsum(np.append(0, stop[:-1]))]
     at = np.flatnonzero(state == 2)
     p = pos[at]
-    tails, low = [], c.words.astype(np.uint32).astype(">u4")
+    tails, low = [], np.ascontiguousarray(c.words.astype(np.uint32).astype(">u4").view(np.uint8).reshape(-1, 4)[:, 4 - WIDTH :])
     for a, b in zip(p.tolist(), (last[at] + n).tolist()):
         tails.append(low[a:b].tobytes())
     ids = docs.column("doc_id").to_pylist()
@@ -194,13 +196,13 @@ def _suffixes(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
 def tree_nodes(tails: list[bytes], lefts: list[int], n: int):
     """Internal nodes of the tree of the sorted suffixes: (depth in words, first, last) of each maximal repeat, and for each suffix the deepest one."""
     k = len(tails)
-    words = [np.frombuffer(t, np.uint32) for t in tails]
+    words = [np.frombuffer(t, np.uint8) for t in tails]
     common = np.zeros(k + 1, np.int64)  # with the suffix before; ends are 0
     for i in range(1, k):
         a, b = words[i - 1], words[i]
         m = min(len(a), len(b))
         d = np.flatnonzero(a[:m] != b[:m])
-        common[i] = d[0] if len(d) else m
+        common[i] = (d[0] if len(d) else m) // WIDTH
     nodes, deepest = [], np.full(k, -1, np.int64)
     stack: list[list] = []  # depth, first suffix, preceding word (None: several)
     for i in range(1, k + 1):
@@ -227,7 +229,7 @@ def _repeats(table: pa.Table, n: int) -> pa.Table:
     order = sorted(range(len(tails)), key=tails.__getitem__)
     ids, starts, lefts = (table.column(c).to_pylist() for c in ("doc_id", "start_word", "left"))
     nodes, deepest = tree_nodes([tails[i] for i in order], [lefts[i] for i in order], n)
-    names = [xxhash.xxh3_64_intdigest(tails[order[f]][: 4 * d]) - (1 << 63) for d, f, _ in nodes]
+    names = [xxhash.xxh3_64_intdigest(tails[order[f]][: WIDTH * d]) - (1 << 63) for d, f, _ in nodes]
     out = [(ids[i], starts[i], nodes[v][0], nodes[v][2] - nodes[v][1] + 1, names[v]) for i, v in zip(order, deepest.tolist()) if v >= 0]
     return pa.Table.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(5)], schema=FOUND)
 
@@ -251,7 +253,7 @@ def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0,
     answered = asked.groupBy("bucket").applyInArrow(_answer, "chunk bigint, bucket bigint, state binary")
     suffixes = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _suffixes(d, s, min_words, bits), SUFFIXES_DDL)
     suffixes = staged(suffixes, "repeat-suffixes", clean=True)
-    prefix = lambda k: F.xxhash64(F.lit(k), F.expr(f"substring(tail, 1, {4 * k})"))
+    prefix = lambda k: F.xxhash64(F.lit(k), F.expr(f"substring(tail, 1, {WIDTH * k})"))
     levels = [k for k in LEVELS if k < min_words] + [min_words]
     volume = suffixes.groupBy(*[prefix(k).alias(f"p{k}") for k in levels]).agg(F.sum(F.length("tail") + 64).alias("bytes"))
     volume = staged(volume, "repeat-volume")
