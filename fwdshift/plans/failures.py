@@ -77,18 +77,25 @@ def lost_by_link(origins: DataFrame, links: DataFrame, f: routing.Facts, denied:
                 if p[1] == r.port:
                     deny[int(r.lo), int(r.plen)].add((p[0], int(r.node)))
         cuts = {s: cut(facts, a, b) for (a, b), s in scenarios.items()}
-        rows = []
+        rows, done = [], {}
+
+        def states(lo: int, plen: int, origin: dict) -> tuple[dict, list]:
+            """Best routes without failure and under each; once for each behaviour."""
+            key = routing.behaviour_key(facts, lo, plen, origin, {})
+            if key not in done:
+                base = routing.scratch(facts, proto, lo, plen, origin, {})
+                after = []
+                for (a, b), s in scenarios.items():
+                    rounds = routing.replay(cuts[s], proto, lo, plen, origin, {}, base, {a, b})[0] if incremental else routing.scratch(cuts[s], proto, lo, plen, origin, {})
+                    after.append((s, routing._final(rounds)))
+                done[key] = routing._final(base), after
+            return done[key]
+
         for (lo, plen), origin in own.items():
-            base = routing.scratch(facts, proto, lo, plen, origin, {})
-            best = routing._final(base)
+            best, after = states(lo, plen, origin)
             held = {n for n in facts.links if n not in origin and _deliver(best, deny[lo, plen], n)}
             rows += [(0, n, lo, plen) for n in held]
-            for (a, b), s in scenarios.items():
-                if incremental:
-                    rounds, _ = routing.replay(cuts[s], proto, lo, plen, origin, {}, base, {a, b})
-                else:
-                    rounds = routing.scratch(cuts[s], proto, lo, plen, origin, {})
-                now = routing._final(rounds)
+            for s, now in after:
                 rows += [(s, n, lo, plen) for n in held if not _deliver(now, deny[lo, plen], n)]
         return pd.DataFrame(rows, columns=["scenario", "src", "lo", "plen"])
 

@@ -90,18 +90,21 @@ def facts(links: DataFrame, speakers: DataFrame | None = None, policy: DataFrame
     return f
 
 
+def _covers(p: dict, lo: int, plen: int) -> bool:
+    """Whether a policy rule's prefix match holds: exact, or by its range of lengths."""
+    size = 1 << (32 - p["match_plen"])
+    if lo - lo % size != p["match_lo"] or plen < p["match_plen"]:
+        return False
+    if p.get("match_ge") is not None or p.get("match_le") is not None:
+        return (p.get("match_ge") or 0) <= plen <= (p.get("match_le") or 32)
+    return plen == p["match_plen"]
+
+
 def apply_policy(rules: list, lo: int, plen: int, route: tuple, asn: int) -> tuple | None:
     """First matching rule decides; without a match the route passes unchanged."""
     for p in rules:
-        if p.get("match_plen") is not None:
-            size = 1 << (32 - p["match_plen"])
-            if lo - lo % size != p["match_lo"] or plen < p["match_plen"]:
-                continue
-            if p.get("match_ge") is not None or p.get("match_le") is not None:
-                if plen < (p.get("match_ge") or 0) or plen > (p.get("match_le") or 32):
-                    continue
-            elif plen != p["match_plen"]:
-                continue
+        if p.get("match_plen") is not None and not _covers(p, lo, plen):
+            continue
         if p.get("match_comm") and p["match_comm"] not in route[COMM]:
             continue
         if p["action"] == "deny":
@@ -311,9 +314,22 @@ def _final(rounds: list[dict]) -> dict:
     return out
 
 
+def behaviour_key(f: Facts, lo: int, plen: int, origin: dict, hide: dict) -> tuple:
+    """Prefixes of equal key have equal rounds: same origins, same hiding nodes, same outcome of every policy's prefix match."""
+    match = tuple(_covers(p, lo, plen) for k in sorted(f.policy) for p in f.policy[k] if p.get("match_plen") is not None) if f.policy else ()
+    return tuple(sorted(origin.items())), tuple(sorted(hide)), match
+
+
 def _run_all(f: Facts, proto: str, origins: dict, run) -> list:
-    hide = _summary_parts(f, origins)
-    return [x for (lo, plen), origin in sorted(origins.items()) for x in _rows(proto, lo, plen, run(lo, plen, origin, hide.get((lo, plen), {})))]
+    """Rows of all prefixes; each behaviour is run and encoded once, however many prefixes have it."""
+    hide, done, out = _summary_parts(f, origins), {}, []
+    for (lo, plen), origin in sorted(origins.items()):
+        h = hide.get((lo, plen), {})
+        key = behaviour_key(f, lo, plen, origin, h)
+        if key not in done:
+            done[key] = [r[3:] for r in _rows(proto, lo, plen, run(lo, plen, origin, h))]
+        out += [(proto, lo, plen, *r) for r in done[key]]
+    return out
 
 
 def _summary_origins(trace: DataFrame, f: Facts) -> DataFrame:
@@ -378,7 +394,7 @@ def update(trace: DataFrame, origins: DataFrame, old: Facts, new: Facts, changed
         shifted: dict = defaultdict(set)
         for r in right[right.moved == 1].itertuples(index=False):
             shifted[int(r.lo), int(r.plen)].add(int(r.node))
-        rows = []
+        rows, done = [], {}
         olds: dict = defaultdict(dict)
         for r in left.itertuples(index=False):
             olds[int(r.lo), int(r.plen)].setdefault(int(r.iter), {})[int(r.node)] = r.best
@@ -387,9 +403,12 @@ def update(trace: DataFrame, origins: DataFrame, old: Facts, new: Facts, changed
             if not nodes and not shifted.get(p):
                 rows += [(proto, *p, n, i, b) for i in steps for n, b in steps[i].items()]
                 continue
-            before = [{n: _decode(b) for n, b in steps.get(i, {}).items()} for i in range(max(steps, default=-1) + 1)]
-            rounds, _ = replay(f, proto, *p, own.get(p, {}), {}, before, nodes | shifted.get(p, set()))
-            rows += _rows(proto, *p, rounds)
+            key = (behaviour_key(f, *p, own.get(p, {}), {}), tuple(sorted(shifted.get(p, ()))), tuple(sorted((i, n, b) for i in steps for n, b in steps[i].items())))
+            if key not in done:
+                before = [{n: _decode(b) for n, b in steps.get(i, {}).items()} for i in range(max(steps, default=-1) + 1)]
+                rounds, _ = replay(f, proto, *p, own.get(p, {}), {}, before, nodes | shifted.get(p, set()))
+                done[key] = [r[3:] for r in _rows(proto, *p, rounds)]
+            rows += [(proto, *p, *r) for r in done[key]]
         return pd.DataFrame(rows, columns=["proto", "lo", "plen", "node", "iter", "best"])
 
     return trace.withColumn("gid", key).groupBy("gid").cogroup(o.withColumn("gid", key).groupBy("gid")).applyInPandas(run, TRACE)
