@@ -9,10 +9,12 @@ documents is in that share of the documents of some block, so the union of the b
 shingles holds all of them, and a second scan counts those over all documents.
 
 Each text gets `bands` x `rows` consistent weighted samples. Texts that agree in a whole band are
-candidates: in each bucket every text with the first one and with the one before it, whatever the
-bucket's size. Candidates are verified by their weighted Jaccard similarity; a pair whose texts are
-already connected by verified pairs needs no check. Connected texts form a group, of which the row
-of least doc_id stays.
+candidates: all pairs of each bucket, whatever its size. Candidates are verified by their weighted
+Jaccard similarity; a pair whose texts are already connected by verified pairs needs no check. So
+every text is first verified with the bucket's first one and the one before it. Buckets that still
+hold several groups are then cut into blocks of texts, and all pairs of blocks are compared beside
+each other, which bounds a task whatever the bucket's size. Connected texts form a group, of which
+the row of least doc_id stays.
 
 Defined results: null texts are in no group and always stay; equal texts (the empty one too) are exact
 copies whether or not they have words; of rows equal in doc_id and text one stays; a null doc_id
@@ -31,9 +33,11 @@ from pyspark.sql import functions as F
 
 from .common import arrow_rows, pick_docs, positional, staged
 
-RARE, BANDS, ROWS, THRESHOLD = 0.01, 20, 4, 0.55
+RARE, BANDS, ROWS, THRESHOLD = 0.01, 25, 4, 0.55  # a pair at the threshold shares a band with odds of 0.909
 EDGE = ".,;:!?\"'`()[]{}<>|*#$%&-_/\\=+~"
 BLOCK = 4096
+CELL_MB = 1.0  # vectors of a block of a bucket
+EDGES = pa.schema([("a", pa.binary()), ("b", pa.binary()), ("sim", pa.float64())])
 _TABLE = 15
 _A, _B, _M1, _M2 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
@@ -225,12 +229,56 @@ def _unpack(v: bytes) -> tuple[np.ndarray, np.ndarray]:
 def _verified(pairs: DataFrame, vectors: DataFrame, threshold: float) -> DataFrame:
     """(a, b, sim) of the pairs at or over the threshold."""
     both = pairs.join(vectors.select(F.col("k").alias("a"), F.col("v").alias("va")), "a").join(vectors.select(F.col("k").alias("b"), F.col("v").alias("vb")), "b")
-    schema = pa.schema([("a", pa.binary()), ("b", pa.binary()), ("sim", pa.float64())])
-    score = arrow_rows(lambda c: {"a": c["a"], "b": c["b"], "sim": [weighted_jaccard(*_unpack(x), *_unpack(y)) for x, y in zip(c["va"], c["vb"])]}, schema)
+    score = arrow_rows(lambda c: {"a": c["a"], "b": c["b"], "sim": [weighted_jaccard(*_unpack(x), *_unpack(y)) for x, y in zip(c["va"], c["vb"])]}, EDGES)
     return both.select("a", "b", "va", "vb").mapInArrow(score, "a binary, b binary, sim double").where(F.col("sim") >= threshold)
 
 
-def groups(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, rare: float = RARE) -> DataFrame:
+def _across(table: pa.Table, threshold: float) -> pa.Table:
+    """Verified pairs of two blocks of a bucket (or of one with itself) that connect groups not connected so far."""
+    keys, side = table.column("k").to_pylist(), table.column("block").to_numpy()
+    vectors = [_unpack(v) for v in table.column("v").to_pylist()]
+    group = np.unique(table.column("root").to_numpy(zero_copy_only=False), return_inverse=True)[1]
+    one = np.flatnonzero(side == table.column("i")[0].as_py())
+    two = np.flatnonzero(side == table.column("j")[0].as_py())
+    out = []
+    if len(one) and len(two):
+        ids, local = np.unique(np.concatenate([vectors[y][0] for y in two]), return_inverse=True)
+        flat = np.concatenate([vectors[y][1] for y in two])
+        begins = np.append(0, np.cumsum([len(vectors[y][0]) for y in two])[:-1])
+        total = np.add.reduceat(flat, begins, dtype=float)
+        for x in one:
+            other = group[two] != group[x]
+            if not other.any():
+                continue
+            h, w = vectors[x]
+            at = np.minimum(np.searchsorted(ids, h), len(ids) - 1)
+            own = np.zeros(len(ids), np.float32)
+            own[at[ids[at] == h]] = w[ids[at] == h]
+            low = np.add.reduceat(np.minimum(own[local], flat), begins, dtype=float)
+            sim = low / (w.sum(dtype=float) + total - low)
+            for y in np.flatnonzero(other & (sim >= threshold)):
+                if group[two[y]] != group[x]:
+                    group[group == group[two[y]]] = group[x]
+                    out.append((keys[x], keys[two[y]], float(sim[y])))
+    return pa.Table.from_arrays([pa.array([r[c] for r in out], EDGES.field(c).type) for c in range(3)], schema=EDGES)
+
+
+def _mixed_edges(buckets: DataFrame, roots: DataFrame, vectors: DataFrame, threshold: float, cell_mb: float) -> DataFrame:
+    """(a, b, sim) that decides all pairs across groups in the buckets (h, k, m) of four texts and more; smaller ones are decided."""
+    held = buckets.where("m > 3").select("h", "k", "m").join(roots.withColumnRenamed("node", "k"), "k", "left").withColumn("root", F.coalesce("root", "k"))
+    held = staged(held, "neardup-held")
+    # buckets of the same texts count once
+    mixed = held.groupBy("h", "m").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.bit_xor(F.xxhash64("k")).alias("x"), F.bit_xor(F.xxhash64("k", F.lit(1))).alias("y"))
+    mixed = mixed.where("low <> high").groupBy("m", "x", "y").agg(F.min("h").alias("h")).select("h")
+    rows = held.select("h", "k", "root").join(mixed, "h").join(vectors, "k")
+    size = "cast(floor(sum(length(v)) over (partition by h{}) / {}) as int)"
+    order = " order by root, k rows between unbounded preceding and current row"
+    rows = rows.selectExpr("h", "k", "root", "v", f"{size.format(order, cell_mb * 1e6)} as block", f"{size.format('', cell_mb * 1e6)} as last")
+    cells = rows.selectExpr("h", "k", "root", "v", "block", "explode(sequence(0, last)) as c").selectExpr("h", "k", "root", "v", "block", "least(block, c) as i", "greatest(block, c) as j")
+    return cells.groupBy("h", "i", "j").applyInArrow(lambda t: _across(t, threshold), "a binary, b binary, sim double")
+
+
+def groups(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, rare: float = RARE, cell_mb: float = CELL_MB) -> DataFrame:
     """One row for each distinct text: k (digest), root (of its group), sim, first_id, copies, copies_of_first, kept_id of the group."""
     spark = docs.sparkSession
     keyed = pick_docs(docs).where("text is not null").withColumn("k", F.unhex(F.md5("text")))
@@ -251,8 +299,9 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, ro
     texts = signed.groupBy("k").agg(first.alias("first_id"), F.count("*").alias("copies"))
     own = signed.dropDuplicates(["k"]).select("k", F.explode("h").alias("h"))  # a band's number is part of its hash
     order = "partition by h order by k"
-    linked = own.select("k", F.expr(f"first(k) over ({order} rows between unbounded preceding and current row)").alias("lead"), F.expr(f"lag(k) over ({order})").alias("prev")).where("prev is not null")
-    pairs = staged(linked.selectExpr("stack(2, lead, k, prev, k) as (a, b)").distinct(), "neardup-pairs")
+    linked = own.select("h", "k", *[F.expr(e).alias(n) for n, e in (("lead", f"first(k) over ({order} rows between unbounded preceding and current row)"), ("prev", f"lag(k) over ({order})"), ("m", "count(*) over (partition by h)"))])
+    linked = staged(linked.where("m > 1"), "neardup-buckets")
+    pairs = staged(linked.where("prev is not null").selectExpr("stack(2, lead, k, prev, k) as (a, b)").distinct(), "neardup-pairs")
     wanted = pairs.select(F.col("a").alias("k")).unionByName(pairs.select(F.col("b").alias("k"))).distinct()
     vector = pa.schema([("k", pa.binary()), ("v", pa.binary())])
     vectors = (
@@ -269,6 +318,10 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, ro
     if not rest.isEmpty():
         edges = edges.unionByName(staged(_verified(rest, vectors, threshold), "neardup-edges"))
         roots = components(edges)
+    more = staged(_mixed_edges(linked, roots, vectors, threshold, cell_mb), "neardup-edges")
+    if not more.isEmpty():
+        edges = edges.unionByName(more)
+        roots = components(edges)
     best = edges.selectExpr("stack(2, a, sim, b, sim) as (k, sim)").groupBy("k").agg(F.max("sim").alias("sim"))
     firsts = signed.join(texts.select("k", "first_id"), "k").where("doc_id <=> first_id").groupBy("k").agg(F.count("*").alias("copies_of_first"))
     all_texts = (

@@ -146,6 +146,32 @@ def test_near_duplicates(spark, corpus):
     assert hit >= 0.9 * len(pairs) and len(pairs) > 20 and set(found) <= set(expect)
 
 
+@pytest.mark.parametrize("cell_mb", [neardup.CELL_MB, 0.01])
+def test_near_duplicates_that_share_a_passage(spark, cell_mb):
+    r = random.Random(13)
+    passage, rows = words(r, 90, 10**6), []
+    for i in range(300):
+        w = words(r, 60, 10**6).split()
+        rows.append((2 * i, f"{passage} {' '.join(w)}"))
+        for j in r.sample(range(60), 19):
+            w[j] = f"z{r.randrange(10**6)}"
+        rows.append((2 * i + 1, f"{passage} {' '.join(w)}"))
+    weights = neardup.Weights({}, 1)
+    vec = [(h, weights(h, tf)) for h, tf in (neardup.shingles(t) for _, t in rows)]
+    true = [i for i in range(0, 600, 2) if neardup.weighted_jaccard(*vec[i], *vec[i + 1]) >= neardup.THRESHOLD]
+    assert max(neardup.weighted_jaccard(*vec[0], *v) for v in vec[2:]) < neardup.THRESHOLD and len(true) > 200
+    # rare=1: all shingles weigh 1; one sample a band: buckets hold many groups
+    g = neardup.groups(frame(spark, rows), bands=4, rows=1, rare=1.0, cell_mb=cell_mb)
+    root = {x["first_id"]: x["root"] for x in g.collect()}
+    assert sum(root[i] == root[i + 1] for i in true) >= 0.9 * len(true)
+    sizes = Counter(root.values())
+    assert max(sizes.values()) == 2 and all(root[i] == root[i + 1] for i in range(0, 600, 2) if sizes[root[i]] > 1)
+
+
+def test_bands_suffice_at_the_threshold():
+    assert 1 - (1 - neardup.THRESHOLD**neardup.ROWS) ** neardup.BANDS >= 0.9
+
+
 def test_samples_estimate_weighted_jaccard():
     r = np.random.default_rng(1)
     h = np.sort(r.integers(0, 2**63, 300).astype(np.uint64))
