@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
@@ -11,39 +12,45 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_LOCAL_FALLBACK: list[str] = []
+_OWN: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
+    """The folder all executors share: spark.checkpoint.dir. Only a local session may lack it; it gets one of its own."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
-    if not _LOCAL_FALLBACK:
-        _LOCAL_FALLBACK.append("file://" + tempfile.mkdtemp(prefix="shared-"))
-    return _LOCAL_FALLBACK[0]
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    if not _OWN:
+        _OWN.append("file://" + tempfile.mkdtemp(prefix="shared-"))
+    return _OWN[0]
 
 
-CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+def _folder(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/corpus-{spark.sparkContext.applicationId}"
 
 
-def staged(df: DataFrame, label: str, clean: bool = False) -> DataFrame:
-    """Cut lineage: write `df` as Parquet into the shared folder and read it back.
-
-    clean: the shuffle files behind `df` are large and no longer needed once it is written; they are
-    removed at the end of the write (a setting of the session, put back afterwards).
-    """
+def staged(df: DataFrame, label: str) -> DataFrame:
+    """Cut lineage: write `df` as Parquet into the shared folder and read it back. Names may differ by case only."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    before = spark.conf.get(CLEANUP, None)
-    if clean:
-        spark.conf.set(CLEANUP, "true")
-    try:
-        df.write.parquet(path)
-    finally:
-        if clean:
-            spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    path = f"{_folder(spark)}/{label}-{uuid.uuid4().hex}"
+    flat = positional(df)
+    flat.write.parquet(path)
+    return spark.read.schema(flat.schema).parquet(path).toDF(*df.columns)
+
+
+def released(df: DataFrame) -> DataFrame:
+    """Shuffle files that nothing refers to any more are deleted when the driver's JVM notices; this makes it look now."""
+    gc.collect()
+    df.sparkSession.sparkContext._jvm.System.gc()
+    return df
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that this application staged; results not written yet can't be read any more."""
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(_folder(spark))
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

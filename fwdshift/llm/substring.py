@@ -1,24 +1,29 @@
 """Substring dedup: maximal repeats from suffix trees that are partitioned by prefix.
 
-Words are runs of non-blank characters. A suffix matters only if its first `min_words` words occur
-elsewhere too, preceded by another word: only there a maximal repeat can begin. Which windows of
+Words are runs of characters between ASCII blanks. A suffix matters only if its first `min_words` words
+occur elsewhere too, preceded by another word: only there a maximal repeat can begin. Which windows of
 `min_words` words those are is settled by exchanging compressed sorted blocks of window hashes, a few
 bytes a window, between chunks of documents and ranges of hashes, instead of rows.
 
-The surviving suffixes, each cut where its last repeated window ends (no repeat goes on beyond),
-are split by prefixes of variable length - 1, 4, 16 or `min_words` words, the shortest that keeps a
-group within `group_mb` - so that every group fits into memory. Each group's suffixes are sorted and
-their common prefixes give the suffix tree: an internal node at least `min_words` deep whose leaves are
-preceded by different words is a maximal repeat.
-
-Windows are told apart by hashes whose width grows with the corpus (12 bits beyond its size); a clash
-only lets a suffix through that the tree then drops. The preceding word is compared by 16 bits, so a
-repeat may be missed with odds of 1 in 65,536. Words of suffixes are compared by 24 bits, so a repeat's
-end may be set a word too far with odds of 1 in 16.7 million.
+The surviving suffixes, each cut where its last repeated window ends (no repeat goes on beyond), are
+split by their prefix. Neighbouring suffixes mostly share the least hash among the short runs of words
+inside their first `min_words` words, and suffixes of equal prefix always do. So that minimiser is the
+short prefix class: the suffixes of a text that follow each other with one minimiser travel as one
+segment, their common text once. Equal segments of any number of places travel as one, with a count. A class
+whose distinct segments exceed `group_mb` is split by the whole prefix of `min_words` words, suffix by
+suffix. Classes are dealt to groups that fit into memory. Each group's suffixes are sorted by doubled
+ranks, and their common prefixes give the suffix tree: an internal node at least `min_words` deep whose
+leaves are preceded by different words is a maximal repeat.
+
+Words are compared by whole 64-bit hashes. Windows are told apart in the exchange by hashes whose width
+grows with the corpus (12 bits beyond its size); a clash only lets a suffix through that the tree then
+drops. The preceding word is compared by 32 bits there, so a window with two places may be missed with
+odds of 1 in 4.3 billion; the tree compares it by 64.
 
 Defined results: null texts and those of fewer than `min_words` words have no repeat; equal texts and
 repeated rows are repeats of each other; repeats within one text count; a null doc_id is carried as it
-is; an empty table gives an empty result; texts are read whole.
+is; of equal repeats all places have equal rows; an empty table gives an empty result; texts are read
+whole; other columns, also of clashing names, are not looked at.
 """
 
 from __future__ import annotations
@@ -28,36 +33,25 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick_docs, staged
+from .common import pick_docs, released, staged
+from .hashing import cuts, mix, packed, planes, unpacked, unplanes, words
 
 MIN_WORDS = 50
-LEVELS = (1, 4, 16)
-WIDTH = 3  # bytes that stand for a word of a suffix
 _B = np.uint64(0x9E3779B97F4A7C15)
 _INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
-START = 0xFFFF
+START = 0xFFFFFFFF
 BLOCKS = pa.schema([("chunk", pa.int64()), ("bucket", pa.int64()), ("n", pa.int64()), ("keys", pa.binary()), ("left", pa.binary()), ("multi", pa.binary())])
 BLOCKS_DDL = "chunk bigint, bucket bigint, n bigint, keys binary, left binary, multi binary"
 STATES = pa.schema([("chunk", pa.int64()), ("bucket", pa.int64()), ("state", pa.binary())])
-SUFFIXES = pa.schema([("doc_id", pa.int64()), ("start_word", pa.int32()), ("left", pa.int32()), ("tail", pa.binary())])
-SUFFIXES_DDL = "doc_id bigint, start_word int, left int, tail binary"
-FOUND = pa.schema([("doc_id", pa.int64()), ("start_word", pa.int64()), ("n_words", pa.int64()), ("occurrences", pa.int64()), ("repeat_id", pa.int64())])
-FOUND_DDL = "doc_id bigint, start_word bigint, n_words bigint, occurrences bigint, repeat_id bigint"
-
-
-class _Words(dict):
-    def __missing__(self, w):
-        if len(self) > 150_000:
-            self.clear()
-        self[w] = got = xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass"))
-        return got
-
-
-_WORDS = _Words()
+SEGMENTS = pa.schema([("k", pa.binary()), ("g", pa.int64()), ("words", pa.binary()), ("starts", pa.binary()), ("n", pa.int64()), ("low", pa.int64()), ("high", pa.int64()), ("opens", pa.int64()), ("places", pa.list_(pa.struct([("doc_id", pa.int64()), ("begin", pa.int64())])))])
+SEGMENTS_DDL = "k binary, g bigint, words binary, starts binary, n bigint, low bigint, high bigint, opens bigint, places array<struct<doc_id: bigint, begin: bigint>>"
+DISTINCT = pa.schema([*[SEGMENTS.field(i) for i in range(8)], ("shift", pa.int64())])  # shift: where the first start lies in the segment that it came from
+DISTINCT_DDL = "k binary, g bigint, words binary, starts binary, n bigint, low bigint, high bigint, opens bigint, shift bigint"
+NODES = pa.schema([("k", pa.binary()), ("at", pa.int64()), ("n_words", pa.int64()), ("occurrences", pa.int64()), ("repeat_id", pa.int64()), ("parent_id", pa.int64())])
+NODES_DDL = "k binary, at bigint, n_words bigint, occurrences bigint, repeat_id bigint, parent_id bigint"
 _POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
@@ -68,35 +62,27 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS[0][:n], _POWERS[1][:n]
 
 
-def _mix(x):
-    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-    return x ^ (x >> np.uint64(29))
-
-
 class Chunk:
     """The words of several documents and their windows of n words."""
 
-    def __init__(self, texts: list[str | None], n: int):
-        words = [np.fromiter(map(_WORDS.__getitem__, (t or "").split()), np.uint64) for t in texts]
-        lens = np.array([len(w) for w in words], np.int64)
-        self.words = np.concatenate(words) if words else np.empty(0, np.uint64)
-        del words
+    def __init__(self, texts, n: int):
+        self.words, ends = words(texts)
+        lens = np.diff(ends)
         size = len(self.words)
         up, self.down = _powers(size + 1)
         self.sums = np.append(np.uint64(0), np.cumsum(self.words * up[:size]))
-        ends = np.cumsum(lens)
-        self.doc = np.repeat(np.arange(len(texts)), lens)
-        self.begin = (ends - lens)[self.doc]
+        self.doc = np.repeat(np.arange(len(lens)), lens)
+        self.begin = np.repeat(ends[:-1], lens)
         at = np.arange(size)
-        self.pos = at[at + n <= ends[self.doc]]
+        self.pos = at[at + n <= np.repeat(ends[1:], lens)]
         self.n = n
         self.h = self.prefix(self.pos, n)
-        left = np.minimum(self.words[self.pos - 1] & np.uint64(0xFFFF), np.uint64(START - 1)).astype(np.uint16) if size else np.empty(0, np.uint16)
-        self.left = np.where(self.pos == self.begin[self.pos], np.uint16(START), left) if size else left
+        left = np.minimum(self.words[self.pos - 1] >> np.uint64(32), np.uint64(START - 1)).astype(np.uint32) if size else np.empty(0, np.uint32)
+        self.left = np.where(self.pos == self.begin[self.pos], np.uint32(START), left) if size else left
 
     def prefix(self, pos, k):
         """Hash of the k words from each position."""
-        return _mix((self.sums[pos + k] - self.sums[pos]) * self.down[pos])
+        return mix((self.sums[pos + k] - self.sums[pos]) * self.down[pos])
 
     def keys(self, bits: int):
         """Distinct keys in order; for each whether it is repeated here, its preceding word (START: several, or none); the key's number for each window."""
@@ -109,36 +95,28 @@ class Chunk:
         number[order] = np.repeat(np.arange(len(first)), count)
         left = self.left[order]
         low, high = (np.minimum.reduceat(left, first), np.maximum.reduceat(left, first)) if len(s) else (left, left)
-        return s[first], count > 1, np.where(low == high, low, np.uint16(START)), number
+        return s[first], count > 1, np.where(low == high, low, np.uint32(START)), number
 
-
-def _planes(x: np.ndarray) -> bytes:
-    """Sorted integers as differences, byte by byte, compressed."""
-    d = np.diff(x, prepend=np.uint64(0))
-    width = max(1, (int(d.max()).bit_length() + 7) // 8) if len(d) else 1
-    return bytes([width]) + zstandard.ZstdCompressor(level=1).compress(d.view(np.uint8).reshape(-1, 8)[:, :width].T.tobytes())
-
-
-def _unplanes(b: bytes, n: int) -> np.ndarray:
-    width = b[0]
-    d = np.zeros((n, 8), np.uint8)
-    d[:, :width] = np.frombuffer(zstandard.ZstdDecompressor().decompress(b[1:]), np.uint8).reshape(width, n).T
-    return np.cumsum(d.reshape(-1).view(np.uint64))
-
-
-def _cuts(keys: np.ndarray, bits: int, buckets: int) -> np.ndarray:
-    edge = np.array([(i << bits) // buckets for i in range(1, buckets)], np.uint64)
-    return np.concatenate([[0], np.searchsorted(keys, edge), [len(keys)]])
+    def minimisers(self) -> np.ndarray:
+        """For each window the least hash among the runs of a fifth of its words inside it."""
+        m = max(1, self.n // 5)
+        width = self.n - m + 1
+        best = self.prefix(np.arange(len(self.words) - m + 1), m) if len(self.words) >= m else np.empty(0, np.uint64)
+        have = 1
+        while have < width:
+            step = min(have, width - have)
+            best = np.minimum(best[:-step], best[step:])
+            have += step
+        return best[self.pos]
 
 
 def _ask(table: pa.Table, n: int, bits: int, buckets: int) -> pa.Table:
     """Blocks of one chunk's distinct windows, by range of hashes."""
-    keys, multi, left, _ = Chunk(table.column("text").to_pylist(), n).keys(bits)
-    cuts = _cuts(keys, bits, buckets)
-    z = zstandard.ZstdCompressor(level=1)
+    keys, multi, left, _ = Chunk(table.column("text"), n).keys(bits)
+    at = cuts(keys, bits, buckets)
     rows = [
-        (b, int(q - p), _planes(keys[p:q]), left[p:q].tobytes(), z.compress(np.packbits(multi[p:q]).tobytes()))
-        for b, (p, q) in enumerate(zip(cuts, cuts[1:]))
+        (b, int(q - p), planes(keys[p:q]), left[p:q].tobytes(), packed(np.packbits(multi[p:q])))
+        for b, (p, q) in enumerate(zip(at, at[1:]))
         if q > p
     ]
     chunk = table.column("chunk")[0].as_py()
@@ -148,10 +126,9 @@ def _ask(table: pa.Table, n: int, bits: int, buckets: int) -> pa.Table:
 def _answer(table: pa.Table) -> pa.Table:
     """For one range of hashes: the state of each window of each block (0 single, 1 repeated, 2 repeated after different words)."""
     n = table.column("n").to_pylist()
-    z = zstandard.ZstdDecompressor()
-    keys = np.concatenate([_unplanes(k, m) for k, m in zip(table.column("keys").to_pylist(), n)])
-    left = np.concatenate([np.frombuffer(x, np.uint16) for x in table.column("left").to_pylist()])
-    multi = np.concatenate([np.unpackbits(np.frombuffer(z.decompress(x), np.uint8), count=m).astype(bool) for x, m in zip(table.column("multi").to_pylist(), n)])
+    keys = np.concatenate([unplanes(k, m) for k, m in zip(table.column("keys").to_pylist(), n)])
+    left = np.concatenate([np.frombuffer(x, np.uint32) for x in table.column("left").to_pylist()])
+    multi = np.concatenate([np.unpackbits(unpacked(x, np.uint8), count=m).astype(bool) for x, m in zip(table.column("multi").to_pylist(), n)])
     order = np.argsort(keys)
     s, left = keys[order], left[order]
     first = np.flatnonzero(np.append(True, s[1:] != s[:-1]))
@@ -161,107 +138,190 @@ def _answer(table: pa.Table) -> pa.Table:
     state = np.where(again, np.where((low != high) | (high == START), 2, 1), 0).astype(np.uint8)
     out = np.empty(len(s), np.uint8)
     out[order] = np.repeat(state, count)
-    c = zstandard.ZstdCompressor(level=1)
     ends = np.cumsum(n)
-    blobs = [c.compress(out[e - m : e].tobytes()) for e, m in zip(ends, n)]
+    blobs = [packed(out[e - m : e]) for e, m in zip(ends, n)]
     return pa.Table.from_arrays([table.column("chunk").combine_chunks(), table.column("bucket").combine_chunks(), pa.array(blobs, pa.binary())], schema=STATES)
 
 
-def _suffixes(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
-    """The suffixes of one chunk at which a maximal repeat can begin."""
+def _segments(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
+    """Segments of one chunk: suffixes at which a maximal repeat can begin, those that follow each other in one prefix class together."""
     if not docs.num_rows or not states.num_rows:
-        return SUFFIXES.empty_table()
-    c = Chunk(docs.column("text").to_pylist(), n)
+        return SEGMENTS.empty_table()
+    c = Chunk(docs.column("text"), n)
     *_, number = c.keys(bits)
-    z = zstandard.ZstdDecompressor()
     blobs = [b for _, b in sorted(zip(states.column("bucket").to_pylist(), states.column("state").to_pylist()))]
-    state = np.concatenate([np.frombuffer(z.decompress(b), np.uint8) for b in blobs])[number]
+    state = np.concatenate([unpacked(b, np.uint8) for b in blobs])[number]
     # where each run of repeated windows ends
     again, pos = state > 0, c.pos
     stop = np.ones(len(pos), bool)
     stop[:-1] = ~(again[:-1] & again[1:] & (pos[1:] == pos[:-1] + 1))
     last = pos[np.flatnonzero(stop)][np.cumsum(np.append(0, stop[:-1]))]
     at = np.flatnonzero(state == 2)
-    p = pos[at]
-    tails, low = [], np.ascontiguousarray(c.words.astype(np.uint32).astype(">u4").view(np.uint8).reshape(-1, 4)[:, 4 - WIDTH :])
-    for a, b in zip(p.tolist(), (last[at] + n).tolist()):
-        tails.append(low[a:b].tobytes())
+    if not len(at):
+        return SEGMENTS.empty_table()
+    p, end, g = pos[at], last[at] + n, c.minimisers()[at]
+    first = np.flatnonzero(np.append(True, (end[1:] != end[:-1]) | (g[1:] != g[:-1])))
     ids = docs.column("doc_id").to_pylist()
-    start = p == c.begin[p]
-    left = np.where(start, np.uint64(0), c.words[p - 1] | np.uint64(1)).astype(np.uint32).view(np.int32)  # 0: none
-    arrays = [pa.array([ids[d] for d in c.doc[p]], pa.int64()), pa.array((p - c.begin[p]).astype(np.int32)), pa.array(left), pa.array(tails, pa.binary())]
-    return pa.Table.from_arrays(arrays, schema=SUFFIXES)
-
-
-def tree_nodes(tails: list[bytes], lefts: list[int], n: int):
-    """Internal nodes of the tree of the sorted suffixes: (depth in words, first, last) of each maximal repeat, and for each suffix the deepest one."""
-    k = len(tails)
-    words = [np.frombuffer(t, np.uint8) for t in tails]
-    common = np.zeros(k + 1, np.int64)  # with the suffix before; ends are 0
-    for i in range(1, k):
-        a, b = words[i - 1], words[i]
-        m = min(len(a), len(b))
-        d = np.flatnonzero(a[:m] != b[:m])
-        common[i] = (d[0] if len(d) else m) // WIDTH
-    nodes, deepest = [], np.full(k, -1, np.int64)
-    stack: list[list] = []  # depth, first suffix, preceding word (None: several)
+    held: dict[bytes, list] = {}
+    raw = c.words.view(np.uint8)
+    for a, b in zip(first.tolist(), np.append(first[1:], len(p)).tolist()):
+        p0 = int(p[a])
+        body, starts = raw[8 * p0 : 8 * int(end[a])].tobytes(), (p[a:b] - p0).astype(np.uint32).tobytes()
+        k = xxhash.xxh3_128_digest(body + starts)
+        opens = p0 == c.begin[p0]
+        left = None if opens else int(c.words[p0 - 1].view(np.int64))
+        row = held.setdefault(k, [int(g[a].view(np.int64)), body, starts, [], [], 0])
+        row[3].append({"doc_id": ids[c.doc[p0]], "begin": int(p0 - c.begin[p0])})
+        if opens:
+            row[5] += 1
+        else:
+            row[4].append(left)
+    rows = [(k, g_, w, s, len(pl), min(ls, default=None), max(ls, default=None), o, pl) for k, (g_, w, s, pl, ls, o) in held.items()]
+    return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(SEGMENTS)], schema=SEGMENTS)
+
+
+def _single(batches, n: int):
+    """Segments of one start each, classed by their whole prefix of n words."""
+    for b in batches:
+        out = []
+        for k, _, w, s, c, low, high, opens, _ in zip(*(b.column(i).to_pylist() for i in range(len(DISTINCT)))):
+            for at in np.frombuffer(s, np.uint32).tolist():
+                before = (low, high, opens) if at == 0 else (*[int.from_bytes(w[8 * at - 8 : 8 * at], "little", signed=True)] * 2, 0)
+                g = xxhash.xxh3_64_intdigest(w[8 * at : 8 * (at + n)]) - (1 << 63)
+                out.append((k, g, w[8 * at :], bytes(4), c, *before, at))
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(DISTINCT)], schema=DISTINCT)
+
+
+def sorted_suffixes(text: np.ndarray, starts: np.ndarray, rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Order of the suffixes of text (0 parts segments) that begin at `starts` and have `rest` words, and how many words each shares with the one before it."""
+    rank = np.unique(text, return_inverse=True)[1].astype(np.int64)
+    levels, k, most = [rank], 1, int(rest.max())
+    while k < most:
+        pair = levels[-1] * (int(levels[-1].max()) + 1)
+        pair[:-k] += levels[-1][k:]
+        levels.append(np.unique(pair, return_inverse=True)[1].astype(np.int64))
+        k *= 2
+    order = np.argsort(levels[-1][starts], kind="stable")
+    a, b = starts[order][:-1], starts[order][1:]
+    same = np.zeros(len(a), np.int64)
+    for level in reversed(range(len(levels))):
+        x, y = a + same, b + same
+        inside = (x < len(text)) & (y < len(text))
+        eq = np.zeros(len(a), bool)
+        eq[inside] = levels[level][x[inside]] == levels[level][y[inside]]
+        same[eq] += 1 << level
+    left = rest[order]
+    return order, np.append(0, np.minimum(same, np.minimum(left[:-1], left[1:])))
+
+
+def tree_nodes(common: list[int], lefts: list, weights: list[int], n: int):
+    """Internal nodes of the tree of sorted suffixes that share common[i] words with the one before them.
+
+    lefts: the preceding word of each (None: several, or none); weights: its number of places. Returns (depth, first
+    suffix, places, parent) of each node of n words and more whose suffixes are preceded by different words - the
+    parent is the nearest such node above, or -1 - and the nearest such node of each suffix, or -1.
+    """
+    k = len(common)
+    total = np.append(0, np.cumsum(weights)).tolist()
+    depths, firsts, ends, several, above, leaf = [], [], [], [], [], [-1] * k
+    stack: list[list] = []  # depth, first suffix, preceding word, node
     for i in range(1, k + 1):
-        c = int(common[i]) if i < k else 0
-        begin, left = i - 1, (lefts[i - 1] or None)
+        c = common[i] if i < k else 0
+        begin, left, child = i - 1, lefts[i - 1], -1
+        if stack and stack[-1][0] > c:
+            leaf[i - 1] = stack[-1][3]
         while stack and stack[-1][0] > c:
-            depth, first, before = stack.pop()
-            before = before if before == left else None
-            if before is None and depth >= n:
-                nodes.append((depth, first, i - 1))
-                free = np.flatnonzero(deepest[first:i] < 0) + first
-                deepest[free] = len(nodes) - 1
-            begin, left = first, before
+            depth, begin, before, v = stack.pop()
+            left = before if before == left else None
+            ends[v], several[v] = i, left is None
+            if child >= 0:
+                above[child] = v
+            child = v
         if stack and stack[-1][0] == c:
             stack[-1][2] = stack[-1][2] if stack[-1][2] == left else None
         elif c >= n:
-            stack.append([c, begin, left])
-    return nodes, deepest
+            stack.append([c, begin, left, len(depths)])
+            for x, y in ((depths, c), (firsts, begin), (ends, 0), (several, False), (above, -1)):
+                x.append(y)
+        if c >= n:
+            if child >= 0:
+                above[child] = stack[-1][3]
+            if leaf[i - 1] < 0:
+                leaf[i - 1] = stack[-1][3]
+    near, out = {-1: -1}, []
+    for v in sorted(range(len(depths)), key=depths.__getitem__):
+        if several[v]:
+            near[v] = len(out)
+            out.append((depths[v], firsts[v], total[ends[v]] - total[firsts[v]], near[above[v]]))
+        else:
+            near[v] = near[above[v]]
+    return out, [near[v] for v in leaf]
 
 
 def _repeats(table: pa.Table, n: int) -> pa.Table:
-    """Each suffix of one prefix group with the longest maximal repeat that begins there."""
-    tails = table.column("tail").to_pylist()
-    order = sorted(range(len(tails)), key=tails.__getitem__)
-    ids, starts, lefts = (table.column(c).to_pylist() for c in ("doc_id", "start_word", "left"))
-    nodes, deepest = tree_nodes([tails[i] for i in order], [lefts[i] for i in order], n)
-    names = [xxhash.xxh3_64_intdigest(tails[order[f]][: WIDTH * d]) - (1 << 63) for d, f, _ in nodes]
-    out = [(ids[i], starts[i], nodes[v][0], nodes[v][2] - nodes[v][1] + 1, names[v]) for i, v in zip(order, deepest.tolist()) if v >= 0]
-    return pa.Table.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(5)], schema=FOUND)
+    """Each suffix of one group with the longest maximal repeat that begins there; repeats at whose every place a longer one begins follow at one of their suffixes."""
+    k, bodies, shift, count = (table.column(c).to_pylist() for c in ("k", "words", "shift", "n"))
+    sizes = np.array([len(w) // 8 for w in bodies])
+    text = np.zeros(sizes.sum() + len(sizes), np.uint64)
+    base = np.cumsum(sizes + 1) - sizes - 1
+    for w, a, m in zip(bodies, base.tolist(), sizes.tolist()):
+        text[a : a + m] = np.frombuffer(w, np.uint64)
+    own = [np.frombuffer(s, np.uint32).astype(np.int64) for s in table.column("starts").to_pylist()]
+    seg = np.repeat(np.arange(len(own)), [len(s) for s in own])
+    at = np.concatenate(own)
+    starts, rest = base[seg] + at, sizes[seg] - at
+    order, common = sorted_suffixes(text, starts, rest)
+    outside = [None if o or a != b else a for o, a, b in zip(*(table.column(c).to_pylist() for c in ("opens", "low", "high")))]
+    before = text.view(np.int64)[starts - 1]
+    # a suffix of several places is a node of its own length: it comes twice
+    places = np.array(count)[seg[order]]
+    twice = np.where(places > 1, 2, 1)
+    leaf = np.repeat(np.arange(len(order)), twice)
+    second = np.append(False, leaf[1:] == leaf[:-1])
+    shares = np.where(second, rest[order][leaf], common[leaf])
+    weights = np.where(second, places[leaf] - 1, 1)
+    lefts = [outside[seg[j]] if at[j] == 0 else int(before[j]) for j in order.tolist()]
+    nodes, near = tree_nodes(shares.tolist(), [lefts[i] for i in leaf.tolist()], weights.tolist(), n)
+    first_of = [order[leaf[f]] for _, f, _, _ in nodes]
+    names = [xxhash.xxh3_64_intdigest(bodies[seg[j]][8 * at[j] : 8 * (at[j] + d)]) - (1 << 63) for j, (d, *_) in zip(first_of, nodes)]
+    hit = [(int(order[leaf[i]]), v) for i, v in enumerate(near) if v >= 0 and not second[i]]
+    hit += [(int(first_of[v]), v) for v in sorted(set(range(len(nodes))) - {v for _, v in hit})]
+    rows = [(k[seg[j]], shift[seg[j]] + int(at[j]), nodes[v][0], nodes[v][2], names[v], names[nodes[v][3]] if nodes[v][3] >= 0 else None) for j, v in hit]
+    return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(NODES)], schema=NODES)
 
 
 def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0, range_windows: int = 600_000, group_mb: float = 8.0) -> DataFrame:
-    """(doc_id, start_word, n_words, occurrences, repeat_id): where maximal repeats begin, each with the longest one there.
+    """(doc_id, start_word, n_words, occurrences, repeat_id, parent_id): where maximal repeats begin, each with the longest one there.
 
-    `occurrences` counts the places of that repeat; rows of equal repeat_id and n_words are its places,
-    but for those at which a longer one begins.
+    `occurrences` counts the places of that repeat. `parent_id` is the longest maximal repeat that it begins
+    with (null: none); one at whose every place a longer one begins has rows for some place of its own, so all
+    maximal repeats are listed and the rows of a place's repeat, its parent and so on give all that begin there.
     """
     spark = docs.sparkSession
     texts = pick_docs(docs).where("text is not null")
     chars = texts.agg(F.sum(F.char_length("text").cast("bigint"))).first()[0] or 0
     chunks = max(1, math.ceil(chars / (chunk_mb * 1e6)))
-    words = max(2, chars // 5)
-    bits = min(62, math.ceil(math.log2(words)) + 12)
-    buckets = max(1, math.ceil(words / range_windows))
+    size = max(2, chars // 5)
+    bits = min(62, math.ceil(math.log2(size)) + 12)
+    buckets = max(1, math.ceil(size / range_windows))
     parts = max(math.ceil(chunks / 16), int(spark.conf.get("spark.sql.shuffle.partitions")))  # several chunks a partition, one in memory at a time
     keyed = texts.withColumn("chunk", F.pmod(F.xxhash64("text", "doc_id"), F.lit(chunks))).repartition(parts, "chunk")
     asked = keyed.groupBy("chunk").applyInArrow(lambda t: _ask(t, min_words, bits, buckets), BLOCKS_DDL)
     answered = asked.groupBy("bucket").applyInArrow(_answer, "chunk bigint, bucket bigint, state binary")
-    suffixes = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _suffixes(d, s, min_words, bits), SUFFIXES_DDL)
-    suffixes = staged(suffixes, "repeat-suffixes", clean=True)
-    prefix = lambda k: F.xxhash64(F.lit(k), F.expr(f"substring(tail, 1, {WIDTH * k})"))
-    levels = [k for k in LEVELS if k < min_words] + [min_words]
-    volume = suffixes.groupBy(*[prefix(k).alias(f"p{k}") for k in levels]).agg(F.sum(F.length("tail") + 64).alias("bytes"))
-    volume = staged(volume, "repeat-volume")
-    # the prefixes whose suffixes don't fit go on to the next level; a level has at most (volume / group size) of them
-    grouped, key = suffixes, prefix(min_words)
-    for k in reversed(levels[:-1]):
-        large = volume.groupBy(f"p{k}").agg(F.sum("bytes").alias("bytes")).where(F.col("bytes") > group_mb * 1e6).select(f"p{k}", F.lit(True).alias(f"large{k}"))
-        grouped = grouped.join(large, prefix(k) == F.col(f"p{k}"), "left") if large.count() > 1_000_000 else grouped.join(F.broadcast(large), prefix(k) == F.col(f"p{k}"), "left")
-        key = F.when(F.col(f"large{k}"), key).otherwise(prefix(k))
-    grouped = grouped.select(key.alias("g"), "doc_id", "start_word", "left", "tail")
-    return grouped.groupBy("g").applyInArrow(lambda t: _repeats(t, min_words), FOUND_DDL)
+    found = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _segments(d, s, min_words, bits), SEGMENTS_DDL)
+    segments = released(staged(found, "repeat-segments"))
+    one = lambda c: F.first(c).alias(c)
+    distinct = segments.groupBy("k").agg(one("g"), one("words"), one("starts"), F.sum("n").alias("n"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum("opens").alias("opens"))
+    distinct = staged(distinct.withColumn("shift", F.lit(0).cast("bigint")), "repeat-distinct")
+    # classes that are too large by their short prefix go by the whole one
+    volume = distinct.groupBy("g").agg(F.sum(F.length("words") + 64).alias("bytes"))
+    large = staged(volume.where(F.col("bytes") > group_mb * 1e6).select("g"), "repeat-large")
+    dealt = lambda df: df.withColumn("group", F.pmod("g", F.lit(max(1, math.ceil((df.agg(F.sum(F.length("words") + 64)).first()[0] or 0) / (group_mb * 5e5))))))
+    tree = lambda df: dealt(df).groupBy("group").applyInArrow(lambda t: _repeats(t.drop_columns("group"), min_words), NODES_DDL)
+    if large.isEmpty():
+        nodes = tree(distinct)
+    else:
+        single = staged(distinct.join(large, "g", "left_semi").select(*DISTINCT.names).mapInArrow(lambda b: _single(b, min_words), DISTINCT_DDL), "repeat-single")
+        nodes = tree(distinct.join(large, "g", "left_anti")).unionByName(tree(single))
+    places = segments.select("k", F.explode("places").alias("p"))
+    return places.join(nodes, "k").select("p.doc_id", (F.col("p.begin") + F.col("at")).alias("start_word"), "n_words", "occurrences", "repeat_id", "parent_id")

@@ -121,18 +121,46 @@ def test_toxicity_held_out():
     assert toxicity.fit_rows_to_chain(texts[:5], [0] * 5) is None
 
 
-def test_near_duplicates(spark, corpus):
+def plain_shingles(text):
+    """Counted pairs of neighbouring words, by the docstring."""
+    w = re.findall(r"[^\W_]+", (text or "").lower())
+    return Counter(zip(w, w[1:])) if len(w) != 1 else Counter([(w[0],)])
+
+
+def brute_vectors(texts):
+    """Exact TF-IDF weights of every text's shingles."""
+    held = [plain_shingles(t) for t in texts]
+    df, n = Counter(x for c in held for x in c), len(texts)
+    return [{x: (1 + np.log(tf)) * max(1, round(8 * np.log2(1 + n / max(df[x], neardup.SMOOTH)))) / 8 for x, tf in c.items()} for c in held]
+
+
+def brute_similarity(a, b):
+    low = sum(min(w, b[x]) for x, w in a.items() if x in b)
+    high = sum(a.values()) + sum(b.values()) - low
+    return low / high if high else 0.0
+
+
+def test_weights_are_exact_tf_idf(corpus):
     texts = [t for _, t in corpus]
-    sh = [neardup.shingles(t) for t in texts]
-    df = Counter(int(h) for s, _ in sh for h in s)
-    n = len(texts)
-    frequent = {h: c for h, c in df.items() if c >= neardup.RARE * n}
-    assert neardup.document_frequencies(neardup.pick_docs(frame(spark, corpus))) == (frequent, n)
-    w = neardup.Weights(frequent, n)
-    vec = [(h, w(h, tf)) for h, tf in sh]
+    key, doc, _ = neardup.shingles(texts)
+    ids, first = np.unique(key, return_inverse=True)
+    codes = neardup.idf_codes(np.bincount(first), len(texts))
+    for (h, w), plain in zip(neardup.vectors_of(texts, codes, neardup.KEY_BITS), brute_vectors(texts)):
+        assert np.allclose(sorted(w), sorted(plain.values()), rtol=1e-5)
+        back = neardup._unpack(neardup._pack(h, w))
+        assert (back[0] == h).all() and (back[1] == w).all()
+    parts = [key[: len(key) // 2], key[len(key) // 3 :]]
+    split = neardup.frequencies([np.unique(p) for p in parts], [np.unique(p, return_counts=True)[1] for p in parts])
+    whole = Counter(np.concatenate(parts).tolist())
+    assert all((f == [whole[int(k)] for k in np.unique(p)]).all() for f, p in zip(split, parts))
+
+
+def test_near_duplicates(spark, corpus):
+    vec, n = brute_vectors([t for _, t in corpus]), len(corpus)
     root = list(range(n))
     find = lambda i: i if root[i] == i else find(root[i])
-    pairs = [(i, j) for i in range(n) for j in range(i) if neardup.weighted_jaccard(*vec[i], *vec[j]) >= neardup.THRESHOLD]
+    sims = {(i, j): brute_similarity(vec[i], vec[j]) for i in range(n) for j in range(i)}
+    pairs = [p for p, x in sims.items() if x >= neardup.THRESHOLD]
     for i, j in pairs:
         root[find(i)] = find(j)
     sizes = Counter(find(i) for i in range(n))
@@ -140,43 +168,58 @@ def test_near_duplicates(spark, corpus):
     for i, (d, _) in enumerate(corpus):
         best[find(i)] = min(best.get(find(i), d), d)
     expect = sorted((d, best[find(i)]) for i, (d, _) in enumerate(corpus) if sizes[find(i)] > 1)
-    found = sorted((x["doc_id"], x["kept_id"]) for x in neardup.near_duplicates(frame(spark, corpus)).collect())
+    rows = neardup.near_duplicates(frame(spark, corpus)).collect()
+    found = sorted((x["doc_id"], x["kept_id"]) for x in rows)
     kept = dict(found)
     hit = sum(kept.get(corpus[i][0], -1) == kept.get(corpus[j][0], -2) for i, j in pairs)
     assert hit >= 0.9 * len(pairs) and len(pairs) > 20 and set(found) <= set(expect)
+    at = {d: i for i, (d, _) in enumerate(corpus)}
+    for x in rows:
+        assert abs(x["similarity"] - brute_similarity(vec[at[x["doc_id"]]], vec[at[x["kept_id"]]])) < 1e-4
 
 
 @pytest.mark.parametrize("cell_mb", [neardup.CELL_MB, 0.01])
 def test_near_duplicates_that_share_a_passage(spark, cell_mb):
     r = random.Random(13)
-    passage, rows = words(r, 90, 10**6), []
+    passage, rows = words(r, 400, 10**6), []
     for i in range(300):
         w = words(r, 60, 10**6).split()
         rows.append((2 * i, f"{passage} {' '.join(w)}"))
-        for j in r.sample(range(60), 19):
+        for j in r.sample(range(60), 10):
             w[j] = f"z{r.randrange(10**6)}"
         rows.append((2 * i + 1, f"{passage} {' '.join(w)}"))
-    weights = neardup.Weights({}, 1)
-    vec = [(h, weights(h, tf)) for h, tf in (neardup.shingles(t) for _, t in rows)]
-    true = [i for i in range(0, 600, 2) if neardup.weighted_jaccard(*vec[i], *vec[i + 1]) >= neardup.THRESHOLD]
-    assert max(neardup.weighted_jaccard(*vec[0], *v) for v in vec[2:]) < neardup.THRESHOLD and len(true) > 200
-    # rare=1: all shingles weigh 1; one sample a band: buckets hold many groups
-    g = neardup.groups(frame(spark, rows), bands=4, rows=1, rare=1.0, cell_mb=cell_mb)
+    vec = brute_vectors([t for _, t in rows])
+    true = [i for i in range(0, 600, 2) if brute_similarity(vec[i], vec[i + 1]) >= neardup.THRESHOLD]
+    assert max(brute_similarity(vec[0], v) for v in vec[2:]) < neardup.THRESHOLD and len(true) > 200
+    # one sample a band: buckets hold many groups
+    g = neardup.groups(frame(spark, rows), bands=6, rows=1, cell_mb=cell_mb, chunk_mb=0.1, range_keys=3000)
     root = {x["first_id"]: x["root"] for x in g.collect()}
     assert sum(root[i] == root[i + 1] for i in true) >= 0.9 * len(true)
     sizes = Counter(root.values())
     assert max(sizes.values()) == 2 and all(root[i] == root[i + 1] for i in range(0, 600, 2) if sizes[root[i]] > 1)
 
 
+def test_boilerplate_in_half_a_percent_does_not_group(spark):
+    r = random.Random(14)
+    footer = words(r, 73, 10**6)
+    rows = [(i, f"{words(r, 27, 10**6)} {footer}") for i in range(20)] + [(i, words(r, 6, 10**6)) for i in range(20, 4000)]
+    sets = [set(plain_shingles(t)) for _, t in rows[:20]]
+    assert len(sets[0] & sets[1]) / len(sets[0] | sets[1]) >= neardup.THRESHOLD  # without frequencies they would
+    vec = brute_vectors([t for _, t in rows])
+    assert max(brute_similarity(vec[i], vec[j]) for i in range(20) for j in range(i)) < neardup.THRESHOLD
+    assert neardup.near_duplicates(frame(spark, rows)).count() == 0
+    assert neardup.idf_codes(np.array([299_999, 1]), 30_000_000)[0] < 60 < 170 < neardup.idf_codes(np.array([1]), 30_000_000)[0]
+
+
 def test_bands_suffice_at_the_threshold():
     assert 1 - (1 - neardup.THRESHOLD**neardup.ROWS) ** neardup.BANDS >= 0.9
 
 
 def test_samples_estimate_weighted_jaccard():
     r = np.random.default_rng(1)
-    h = np.sort(r.integers(0, 2**63, 300).astype(np.uint64))
-    wa, wb = r.choice([1.0, 0.4, 2.5], 200), r.choice([1.0, 0.7], 200)
-    a, b = neardup.Sampler(4000)(h[:200], wa), neardup.Sampler(4000)(h[100:], wb)
+    h = np.unique(r.integers(0, 2**48, 300).astype(np.uint64))
+    wa, wb = r.choice([1.0, 0.5, 2.0], 200), r.choice([1.0, 0.5, 8.0], 200)  # on the sampler's steps
+    a, b = neardup.Sampler(4000)(h[:200], wa), neardup.Sampler(4000)(h[100:300], wb)
     assert abs((a == b).mean() - neardup.weighted_jaccard(h[:200], wa, h[100:], wb)) < 0.03
 
 
@@ -322,34 +365,55 @@ def test_token_cache(spark, tmp_path, corpus):
 
 
 def brute_repeats(rows, n):
-    """At each place, the longest maximal repeat of at least n words that begins there, by trying all lengths."""
-    texts = [(i, t.split()) for i, t in rows]
-    out = []
-    for x, (i, w) in enumerate(texts):
+    """All maximal repeats of at least n words, with their places, by growing every window word by word."""
+    texts = [t.split() for _, t in rows]
+    level, out, m = defaultdict(list), {}, n
+    for x, w in enumerate(texts):
         for p in range(len(w) - n + 1):
-            best = None
-            places = [(y, q) for y, (_, v) in enumerate(texts) for q in range(len(v) - n + 1) if v[q : q + n] == w[p : p + n]]
-            for m in range(n, len(w) - p + 1):
-                places = [(y, q) for y, q in places if texts[y][1][q : q + m] == w[p : p + m]]
-                if len(places) < 2:
-                    break
-                left = {texts[y][1][q - 1] if q else ("start", y) for y, q in places}
-                right = {texts[y][1][q + m] if q + m < len(texts[y][1]) else ("end", y) for y, q in places}
-                if len(left) > 1 and len(right) > 1:
-                    best = (m, len(places))
-            if best:
-                out.append((i, p, *best))
-    return sorted(out)
-
-
-@pytest.mark.parametrize("group_mb", [16.0, 1e-4])
-def test_maximal_repeats(spark, group_mb):
+            level[tuple(w[p : p + n])].append((x, p))
+    while level:
+        longer = defaultdict(list)
+        for c, places in level.items():
+            if len(places) < 2:
+                continue
+            left = {texts[y][q - 1] if q else ("start", y) for y, q in places}
+            right = {texts[y][q + m] if q + m < len(texts[y]) else ("end", y) for y, q in places}
+            if len(left) > 1 and len(right) > 1:
+                out[c] = places
+            for y, q in places:
+                if q + m < len(texts[y]):
+                    longer[*c, texts[y][q + m]].append((y, q))
+        level, m = longer, m + 1
+    return out
+
+
+def repeat_fixtures():
     r = random.Random(9)
     a, b = words(r, 12), words(r, 9)
     rows = [(i, f"{words(r, 6)} {a} {words(r, 5)}") for i in range(3)] + [(5, a), (6, a), (7, f"q {a} {b} z {a}"), (8, f"{b} {a[: len(a) // 2]}"), (9, f"x {b} y")]
-    rows += [(10, "o " * 14), (11, words(r, 3))]
-    found = got(substring.repeats(frame(spark, rows), min_words=4, chunk_mb=1e-4, range_windows=40, group_mb=group_mb).select("doc_id", "start_word", "n_words", "occurrences"))
-    assert found == brute_repeats(rows, 4) and len(found) > 10
+    rows += [(10, "o " * 14), (11, words(r, 3)), (12, f"{a} {b}"), (13, f"{a} {b}"), (14, f"{a} {words(r, 4)}")]
+    return [rows, [(i, " ".join(r.choice("abc") for _ in range(40))) for i in range(12)]]
+
+
+@pytest.mark.parametrize("group_mb", [16.0, 2e-3, 1e-4])
+@pytest.mark.parametrize("rows", repeat_fixtures())
+def test_maximal_repeats(spark, rows, group_mb):
+    found = [tuple(x) for x in substring.repeats(frame(spark, rows), min_words=4, chunk_mb=1e-4, range_windows=40, group_mb=group_mb).collect()]
+    texts, expect = dict(rows), brute_repeats(rows, 4)
+    nodes, deepest = {}, {}
+    for doc, start, size, places, name, parent in found:
+        content = tuple(texts[doc].split()[start : start + size])
+        assert nodes.setdefault(content, (places, name, parent)) == (places, name, parent)
+        deepest[doc, start] = max(deepest.get((doc, start), 0), size)
+    assert {c: v[0] for c, v in nodes.items()} == {c: len(p) for c, p in expect.items()} and len(nodes) > 10
+    longest = {}
+    for c, places in expect.items():
+        for x, p in places:
+            longest[rows[x][0], p] = max(longest.get((rows[x][0], p), 0), len(c))
+    assert deepest == longest
+    for c, (_, _, parent) in nodes.items():
+        up = [x for x in expect if len(x) < len(c) and c[: len(x)] == x]
+        assert parent == (nodes[max(up, key=len)][1] if up else None)
 
 
 def test_language(spark):
