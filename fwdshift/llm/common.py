@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import os
 import tempfile
 import uuid
@@ -31,22 +30,27 @@ def _folder(spark: SparkSession) -> str:
     return f"{shared_dir(spark)}/corpus-{spark.sparkContext.applicationId}"
 
 
-def staged(df: DataFrame, label: str) -> DataFrame:
-    """Cut lineage: write `df` as Parquet into the shared folder and read it back. Names may differ by case only."""
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def staged(df: DataFrame, label: str, clean: bool = False) -> DataFrame:
+    """Cut lineage: write `df` as Parquet into the shared folder and read it back. Names may differ by case only.
+
+    clean: the shuffle files behind `df` are large and go once it is written. That is a setting, so the
+    write runs in a clone of the session; jobs beside it keep theirs.
+    """
     spark = df.sparkSession
     path = f"{_folder(spark)}/{label}-{uuid.uuid4().hex}"
     flat = positional(df)
-    flat.write.parquet(path)
+    if clean:
+        own = spark._jsparkSession.cloneSession()
+        own.conf().set(CLEANUP, "true")
+        spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(own, flat._jdf.queryExecution().analyzed()).write().parquet(path)
+    else:
+        flat.write.parquet(path)
     return spark.read.schema(flat.schema).parquet(path).toDF(*df.columns)
 
 
-def released(df: DataFrame) -> DataFrame:
-    """Shuffle files that nothing refers to any more are deleted when the driver's JVM notices; this makes it look now."""
-    gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
-    return df
-
-
 def clear(spark: SparkSession) -> None:
     """Delete all that this application staged; results not written yet can't be read any more."""
     path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(_folder(spark))

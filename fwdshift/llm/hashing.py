@@ -25,15 +25,19 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def words(texts: pa.ChunkedArray | pa.Array | list, table: np.ndarray = BLANKS) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words in order (never 0), and where the words of each text begin, with the end of the last."""
+def flat_bytes(texts: pa.ChunkedArray | pa.Array | list) -> tuple[np.ndarray, np.ndarray]:
+    """All UTF-8 bytes of the texts (null: none), and where each text begins, with the end of the last."""
     if isinstance(texts, list):
-        texts = pa.array(texts, pa.large_string())
-    arr = pc.fill_null(texts.cast(pa.large_string()), "")
-    arr = pa.concat_arrays(arr.chunks) if isinstance(arr, pa.ChunkedArray) and arr.num_chunks else arr if isinstance(arr, pa.Array) else pa.array([], pa.large_string())
+        texts = pa.array(texts, pa.large_binary() if any(isinstance(t, bytes) for t in texts) else pa.large_string())
+    arr = texts if pa.types.is_large_binary(texts.type) else texts.cast(pa.large_string()).cast(pa.large_binary())
+    arr = pc.fill_null(arr, b"")
+    arr = pa.concat_arrays(arr.chunks) if isinstance(arr, pa.ChunkedArray) and arr.num_chunks else arr if isinstance(arr, pa.Array) else pa.array([], pa.large_binary())
     offsets = np.frombuffer(arr.buffers()[1], np.int64)[arr.offset : arr.offset + len(arr) + 1] if len(arr) else np.zeros(1, np.int64)
-    data = np.frombuffer(arr.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
-    offsets = offsets - offsets[0]
+    return np.frombuffer(arr.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]], offsets - offsets[0]
+
+
+def hashed(data: np.ndarray, offsets: np.ndarray, table: np.ndarray = BLANKS) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words in order (never 0), and the byte at which each begins."""
     kind = table[data]
     on = kind != 0
     begins = on.copy()
@@ -51,6 +55,13 @@ def words(texts: pa.ChunkedArray | pa.Array | list, table: np.ndarray = BLANKS)
         a = b
     out = mix(out)
     out[out == 0] = 1
+    return out, st
+
+
+def words(texts: pa.ChunkedArray | pa.Array | list, table: np.ndarray = BLANKS) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words in order (never 0), and where the words of each text begin, with the end of the last."""
+    data, offsets = flat_bytes(texts)
+    out, st = hashed(data, offsets, table)
     return out, np.searchsorted(st, offsets)
 
 
@@ -68,8 +79,8 @@ def unplanes(b: bytes, n: int) -> np.ndarray:
     return np.cumsum(d.reshape(-1).view(np.uint64))
 
 
-def packed(x: np.ndarray) -> bytes:
-    return _PACK.compress(x.tobytes())
+def packed(x: np.ndarray | bytes) -> bytes:
+    return _PACK.compress(x if isinstance(x, bytes) else x.tobytes())
 
 
 def unpacked(b: bytes, kind) -> np.ndarray:

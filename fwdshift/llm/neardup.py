@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, pick_docs, positional, released, staged
+from .common import arrow_rows, pick_docs, positional, staged
 from .hashing import LETTERS, cuts, mix, packed, planes, unpacked, unplanes, words
 
 SMOOTH, BANDS, ROWS, THRESHOLD = 8, 25, 4, 0.55  # a pair at the threshold shares a band with odds of 0.909
@@ -210,7 +210,7 @@ def signatures(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, chunk_mb:
     sampler = spark.sparkContext.broadcast(Sampler(bands * rows))  # of fixed size
     run = lambda d, c: _signed(d, c, bits, sampler.value, bands, rows)
     out = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(run, "k binary, doc_id bigint, h array<bigint>, v binary")
-    return released(staged(out, "neardup-signed"))
+    return staged(out, "neardup-signed", clean=True)
 
 
 def components(edges: DataFrame) -> DataFrame:

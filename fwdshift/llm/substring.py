@@ -9,7 +9,7 @@ The surviving suffixes, each cut where its last repeated window ends (no repeat
 split by their prefix. Neighbouring suffixes mostly share the least hash among the short runs of words
 inside their first `min_words` words, and suffixes of equal prefix always do. So that minimiser is the
 short prefix class: the suffixes of a text that follow each other with one minimiser travel as one
-segment, their common text once. Equal segments of any number of places travel as one, with a count. A class
+segment, their common text once, compressed. Equal segments of any number of places travel as one, with a count. A class
 whose distinct segments exceed `group_mb` is split by the whole prefix of `min_words` words, suffix by
 suffix. Classes are dealt to groups that fit into memory. Each group's suffixes are sorted by doubled
 ranks, and their common prefixes give the suffix tree: an internal node at least `min_words` deep whose
@@ -36,8 +36,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick_docs, released, staged
-from .hashing import cuts, mix, packed, planes, unpacked, unplanes, words
+from .common import pick_docs, staged
+from .hashing import _UNPACK, cuts, flat_bytes, hashed, mix, packed, planes, unpacked, unplanes
 
 MIN_WORDS = 50
 _B = np.uint64(0x9E3779B97F4A7C15)
@@ -66,7 +66,9 @@ class Chunk:
     """The words of several documents and their windows of n words."""
 
     def __init__(self, texts, n: int):
-        self.words, ends = words(texts)
+        self.data, self.offsets = flat_bytes(texts)
+        self.words, self.byte = hashed(self.data, self.offsets)
+        ends = np.searchsorted(self.byte, self.offsets)
         lens = np.diff(ends)
         size = len(self.words)
         up, self.down = _powers(size + 1)
@@ -84,6 +86,11 @@ class Chunk:
         """Hash of the k words from each position."""
         return mix((self.sums[pos + k] - self.sums[pos]) * self.down[pos])
 
+    def text(self, a: int, b: int) -> bytes:
+        """The words from a up to b, all of one text, as they are written."""
+        stop = self.offsets[self.doc[a] + 1]
+        return self.data[self.byte[a] : min(stop, self.byte[b]) if b < len(self.byte) else stop].tobytes()
+
     def keys(self, bits: int):
         """Distinct keys in order; for each whether it is repeated here, its preceding word (START: several, or none); the key's number for each window."""
         key = self.h >> np.uint64(64 - bits)
@@ -165,17 +172,17 @@ def _segments(docs: pa.Table, states: pa.Table, n: int, bits: int) -> pa.Table:
     held: dict[bytes, list] = {}
     raw = c.words.view(np.uint8)
     for a, b in zip(first.tolist(), np.append(first[1:], len(p)).tolist()):
-        p0 = int(p[a])
-        body, starts = raw[8 * p0 : 8 * int(end[a])].tobytes(), (p[a:b] - p0).astype(np.uint32).tobytes()
-        k = xxhash.xxh3_128_digest(body + starts)
-        opens = p0 == c.begin[p0]
-        left = None if opens else int(c.words[p0 - 1].view(np.int64))
-        row = held.setdefault(k, [int(g[a].view(np.int64)), body, starts, [], [], 0])
+        p0, p1 = int(p[a]), int(end[a])
+        starts = (p[a:b] - p0).astype(np.uint32).tobytes()
+        k = xxhash.xxh3_128_digest(raw[8 * p0 : 8 * p1].tobytes() + starts)
+        if k not in held:
+            held[k] = [int(g[a].view(np.int64)), packed(c.text(p0, p1)), starts, [], [], 0]
+        row = held[k]
         row[3].append({"doc_id": ids[c.doc[p0]], "begin": int(p0 - c.begin[p0])})
-        if opens:
+        if p0 == c.begin[p0]:
             row[5] += 1
         else:
-            row[4].append(left)
+            row[4].append(int(c.words[p0 - 1].view(np.int64)))
     rows = [(k, g_, w, s, len(pl), min(ls, default=None), max(ls, default=None), o, pl) for k, (g_, w, s, pl, ls, o) in held.items()]
     return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(SEGMENTS)], schema=SEGMENTS)
 
@@ -185,10 +192,12 @@ def _single(batches, n: int):
     for b in batches:
         out = []
         for k, _, w, s, c, low, high, opens, _ in zip(*(b.column(i).to_pylist() for i in range(len(DISTINCT)))):
+            body = _UNPACK.decompress(w)
+            h, byte = hashed(np.frombuffer(body, np.uint8), np.array([0, len(body)]))
             for at in np.frombuffer(s, np.uint32).tolist():
-                before = (low, high, opens) if at == 0 else (*[int.from_bytes(w[8 * at - 8 : 8 * at], "little", signed=True)] * 2, 0)
-                g = xxhash.xxh3_64_intdigest(w[8 * at : 8 * (at + n)]) - (1 << 63)
-                out.append((k, g, w[8 * at :], bytes(4), c, *before, at))
+                before = (low, high, opens) if at == 0 else (*[int(h[at - 1].view(np.int64))] * 2, 0)
+                g = xxhash.xxh3_64_intdigest(h[at : at + n].tobytes()) - (1 << 63)
+                out.append((k, g, packed(body[byte[at] :]), bytes(4), c, *before, at))
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(DISTINCT)], schema=DISTINCT)
 
 
@@ -260,12 +269,13 @@ def tree_nodes(common: list[int], lefts: list, weights: list[int], n: int):
 
 def _repeats(table: pa.Table, n: int) -> pa.Table:
     """Each suffix of one group with the longest maximal repeat that begins there; repeats at whose every place a longer one begins follow at one of their suffixes."""
-    k, bodies, shift, count = (table.column(c).to_pylist() for c in ("k", "words", "shift", "n"))
-    sizes = np.array([len(w) // 8 for w in bodies])
-    text = np.zeros(sizes.sum() + len(sizes), np.uint64)
-    base = np.cumsum(sizes + 1) - sizes - 1
-    for w, a, m in zip(bodies, base.tolist(), sizes.tolist()):
-        text[a : a + m] = np.frombuffer(w, np.uint64)
+    k, shift, count = (table.column(c).to_pylist() for c in ("k", "shift", "n"))
+    data, offsets = flat_bytes([_UNPACK.decompress(w) for w in table.column("words").to_pylist()])
+    h, byte = hashed(data, offsets)
+    ends = np.searchsorted(byte, offsets)
+    sizes = np.diff(ends)
+    text = np.insert(h, ends[1:], np.uint64(0))
+    base = ends[:-1] + np.arange(len(sizes))
     own = [np.frombuffer(s, np.uint32).astype(np.int64) for s in table.column("starts").to_pylist()]
     seg = np.repeat(np.arange(len(own)), [len(s) for s in own])
     at = np.concatenate(own)
@@ -283,14 +293,14 @@ def _repeats(table: pa.Table, n: int) -> pa.Table:
     lefts = [outside[seg[j]] if at[j] == 0 else int(before[j]) for j in order.tolist()]
     nodes, near = tree_nodes(shares.tolist(), [lefts[i] for i in leaf.tolist()], weights.tolist(), n)
     first_of = [order[leaf[f]] for _, f, _, _ in nodes]
-    names = [xxhash.xxh3_64_intdigest(bodies[seg[j]][8 * at[j] : 8 * (at[j] + d)]) - (1 << 63) for j, (d, *_) in zip(first_of, nodes)]
+    names = [xxhash.xxh3_64_intdigest(text[starts[j] : starts[j] + d].tobytes()) - (1 << 63) for j, (d, *_) in zip(first_of, nodes)]
     hit = [(int(order[leaf[i]]), v) for i, v in enumerate(near) if v >= 0 and not second[i]]
     hit += [(int(first_of[v]), v) for v in sorted(set(range(len(nodes))) - {v for _, v in hit})]
     rows = [(k[seg[j]], shift[seg[j]] + int(at[j]), nodes[v][0], nodes[v][2], names[v], names[nodes[v][3]] if nodes[v][3] >= 0 else None) for j, v in hit]
     return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(NODES)], schema=NODES)
 
 
-def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0, range_windows: int = 600_000, group_mb: float = 8.0) -> DataFrame:
+def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0, range_windows: int = 600_000, group_mb: float = 4.0) -> DataFrame:
     """(doc_id, start_word, n_words, occurrences, repeat_id, parent_id): where maximal repeats begin, each with the longest one there.
 
     `occurrences` counts the places of that repeat. `parent_id` is the longest maximal repeat that it begins
@@ -309,14 +319,15 @@ def repeats(docs: DataFrame, min_words: int = MIN_WORDS, chunk_mb: float = 2.0,
     asked = keyed.groupBy("chunk").applyInArrow(lambda t: _ask(t, min_words, bits, buckets), BLOCKS_DDL)
     answered = asked.groupBy("bucket").applyInArrow(_answer, "chunk bigint, bucket bigint, state binary")
     found = keyed.groupBy("chunk").cogroup(answered.groupBy("chunk")).applyInArrow(lambda d, s: _segments(d, s, min_words, bits), SEGMENTS_DDL)
-    segments = released(staged(found, "repeat-segments"))
+    segments = staged(found, "repeat-segments", clean=True)
     one = lambda c: F.first(c).alias(c)
     distinct = segments.groupBy("k").agg(one("g"), one("words"), one("starts"), F.sum("n").alias("n"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum("opens").alias("opens"))
     distinct = staged(distinct.withColumn("shift", F.lit(0).cast("bigint")), "repeat-distinct")
+    size = F.length("words") + F.length("starts") + 64
     # classes that are too large by their short prefix go by the whole one
-    volume = distinct.groupBy("g").agg(F.sum(F.length("words") + 64).alias("bytes"))
+    volume = distinct.groupBy("g").agg(F.sum(size).alias("bytes"))
     large = staged(volume.where(F.col("bytes") > group_mb * 1e6).select("g"), "repeat-large")
-    dealt = lambda df: df.withColumn("group", F.pmod("g", F.lit(max(1, math.ceil((df.agg(F.sum(F.length("words") + 64)).first()[0] or 0) / (group_mb * 5e5))))))
+    dealt = lambda df: df.withColumn("group", F.pmod("g", F.lit(max(1, math.ceil((df.agg(F.sum(size)).first()[0] or 0) / (group_mb * 5e5))))))
     tree = lambda df: dealt(df).groupBy("group").applyInArrow(lambda t: _repeats(t.drop_columns("group"), min_words), NODES_DDL)
     if large.isEmpty():
         nodes = tree(distinct)
