@@ -117,14 +117,15 @@ def arrow_rows(batch_fn: Callable[[dict[str, list]], dict[str, list]], schema: p
     return run
 
 
-def sample_labelled(docs: DataFrame, labels: DataFrame, label: str, rows: int) -> DataFrame:
-    """At most `rows` labelled documents, the ones of least hash: (doc_id, text, y).
+def sample_labelled(docs: DataFrame, labels: DataFrame, label: str, rows: int, more: tuple[str, ...] = ()) -> DataFrame:
+    """At most `rows` labelled documents, the ones of least hash: (doc_id, text, y, and y_<name> for `more` labels).
 
     The bound is the documented size of the training sample; nulls in doc_id or the label are left
     out. One row is kept per doc_id, so repeated rows can't tilt the sample.
     """
-    lab = pick(labels, "doc_id", label).select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col(label).cast("int").alias("y"))
-    lab = lab.where("doc_id is not null and y is not null").groupBy("doc_id").agg(F.max("y").alias("y"))
+    names = {"y": label} | {f"y_{m}": m for m in more}
+    lab = pick(labels, "doc_id", *dict.fromkeys(names.values())).select(F.col("doc_id").cast("bigint").alias("doc_id"), *[F.col(c).cast("int").alias(n) for n, c in names.items()])
+    lab = lab.where("doc_id is not null and y is not null").groupBy("doc_id").agg(*[F.max(n).alias(n) for n in names])
     lab = lab.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
     # the sample is bounded by `rows`, so its broadcast doesn't grow with the data
     return pick_docs(docs).where("text is not null").join(F.broadcast(lab), "doc_id").dropDuplicates(["doc_id"])

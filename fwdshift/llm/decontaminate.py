@@ -5,20 +5,23 @@ and entered into one automaton, with a blank at both ends so that matches begin
 Each text is normalised and scanned once, whole; hits are mapped back to character offsets of the
 original text. The mapping is only built for the few texts that have a hit.
 
-The benchmark is the small side: its patterns are collected and shipped to the executors, behind a
-check of their total size (`max_pattern_mb`); beyond it the items are scanned in several automata,
-one pass each, so the answer doesn't change.
-
-Defined results: null or empty text has no hit; a null or empty benchmark text is no pattern; items
-with equal normalised text all report; repeated rows report once each; an empty table gives an empty
-result; items with fewer than `min_words` words are no evidence and are left out.
+The benchmark is the small side: its normalised items are shipped to the executors, where each worker builds
+the automaton once. It is one as long as the items hold `max_pattern_mb` characters; a larger benchmark is
+cut into sets of that size and texts are scanned once for each set, so no memory grows with the benchmark
+and the answer doesn't change.
+
+Defined results: null or empty text has no hit; a null or empty benchmark text is no pattern, every other one
+is, however short; items with equal normalised text all report; overlapping hits all report; repeated rows report
+once each; an empty table gives an empty result; texts are read whole; other columns, also of clashing names, pass
+through where documents are dropped and aren't looked at else.
 """
 
 from __future__ import annotations
 
 import re
 import unicodedata
-from functools import lru_cache
+import uuid
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -52,23 +55,32 @@ def word_spans(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
-@lru_cache(maxsize=4)
-def _automaton(patterns: tuple[tuple[str, tuple[int, ...]], ...]):
+Patterns = tuple[tuple[str, tuple[int, ...]], ...]
+_BUILT: dict[str, object] = {}
+
+
+def automaton(patterns: Patterns, token: str | None = None):
+    """The automaton of (normalised text, its items); kept by this worker under `token` until another one comes."""
+    if token is not None and token in _BUILT:
+        return _BUILT[token]
     import ahocorasick
 
     auto = ahocorasick.Automaton()
     for text, items in patterns:
         auto.add_word(f" {text} ", (len(text), items))
     auto.make_automaton()
+    if token is not None:
+        _BUILT.clear()
+        _BUILT[token] = auto
     return auto
 
 
-def find(text: str | None, patterns: tuple) -> list[tuple[int, int, int]]:
+def find(text: str | None, auto) -> list[tuple[int, int, int]]:
     """(item, start, end) of every pattern occurrence, offsets in the original text."""
-    if not text or not patterns:
+    if not text or not len(auto):
         return []
     norm = normalise(text)
-    hits = [(end - size, size, items) for end, (size, items) in _automaton(patterns).iter(f" {norm} ")]
+    hits = [(end - size, size, items) for end, (size, items) in auto.iter(f" {norm} ")]
     if not hits:
         return []
     spans = word_spans(text)
@@ -87,49 +99,48 @@ def _lengths(spans: list[tuple[int, int, int]], total: int) -> list[int]:
     return [b - a - 1 for a, b in zip(starts, starts[1:])]
 
 
-def pattern_sets(benchmark: DataFrame, min_words: int = 5, max_pattern_mb: float = 64.0) -> list[tuple]:
-    """Normalised items by automaton; more than one set only where they exceed `max_pattern_mb`."""
-    by_text: dict[str, set[int]] = {}
-    for r in pick(benchmark, "item_id", "text").where("text is not null and item_id is not null").toLocalIterator():
-        norm = normalise(r["text"])
-        if norm.count(" ") + 1 >= min_words and norm:
-            by_text.setdefault(norm, set()).add(int(r["item_id"]))
-    sets: list[list] = [[]]
-    size = 0
-    for text in sorted(by_text):
-        if size + len(text) > max_pattern_mb * 1e6 and sets[-1]:
-            sets.append([])
-            size = 0
-        sets[-1].append((text, tuple(sorted(by_text[text]))))
-        size += len(text)
-    return [tuple(s) for s in sets if s]
-
-
-def contamination(docs: DataFrame, benchmark: DataFrame, min_words: int = 5, max_pattern_mb: float = 64.0) -> DataFrame:
+def pattern_sets(benchmark: DataFrame, max_pattern_mb: float = 64.0) -> Iterator[Patterns]:
+    """Normalised items, one set for each automaton; the driver holds one set at a time."""
+    norm = pa.schema([("norm", pa.string()), ("item_id", pa.int64())])
+    rows = pick(benchmark, "text", "item_id").where("text is not null and item_id is not null").select(F.col("text").cast("string").alias("text"), F.col("item_id").cast("bigint").alias("item_id"))
+    flat = rows.mapInArrow(arrow_rows(lambda c: {"norm": [normalise(t) for t in c["text"]], "item_id": c["item_id"]}, norm), "norm string, item_id bigint")
+    held, size = [], 0
+    for r in flat.where("norm <> ''").groupBy("norm").agg(F.array_sort(F.collect_set("item_id")).alias("items")).orderBy("norm").toLocalIterator():
+        if held and size + len(r["norm"]) > max_pattern_mb * 1e6:
+            yield tuple(held)
+            held, size = [], 0
+        held.append((r["norm"], tuple(r["items"])))
+        size += len(r["norm"])
+    yield tuple(held)
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame, max_pattern_mb: float = 64.0) -> DataFrame:
     """(doc_id, item_id, start_char, end_char): each occurrence of a benchmark item in a document."""
-    spark = docs.sparkSession
-    shipped = spark.sparkContext.broadcast(pattern_sets(benchmark, min_words, max_pattern_mb))
+    out = None
+    for patterns in pattern_sets(benchmark, max_pattern_mb):
+        shipped, token = docs.sparkSession.sparkContext.broadcast(patterns), uuid.uuid4().hex
 
-    def batch(cols):
-        out = {n: [] for n in HITS.names}
-        for doc, text in zip(cols["doc_id"], cols["text"]):
-            for patterns in shipped.value:
-                for item, a, b in find(text, patterns):
-                    for n, v in zip(HITS.names, (doc, item, a, b)):
-                        out[n].append(v)
-        return out
+        def batch(cols, shipped=shipped, token=token):
+            auto = automaton(shipped.value, token)
+            rows = [(doc, *hit) for doc, text in zip(cols["doc_id"], cols["text"]) for hit in find(text, auto)]
+            return {n: [r[i] for r in rows] for i, n in enumerate(HITS.names)}
 
-    return pick_docs(docs).mapInArrow(arrow_rows(batch, HITS), HITS_DDL)
+        found = pick_docs(docs).mapInArrow(arrow_rows(batch, HITS), HITS_DDL)
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 5, max_pattern_mb: float = 64.0) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, max_pattern_mb: float = 64.0) -> DataFrame:
     """`docs` without the documents that contain a benchmark item; all columns stay."""
-    shipped = docs.sparkSession.sparkContext.broadcast(pattern_sets(benchmark, min_words, max_pattern_mb))
+    for patterns in pattern_sets(benchmark, max_pattern_mb):
+        shipped, token = docs.sparkSession.sparkContext.broadcast(patterns), uuid.uuid4().hex
 
-    @F.pandas_udf("boolean")
-    def clean(text):
-        import pandas as pd
+        @F.pandas_udf("boolean")
+        def clean(text, shipped=shipped, token=token):
+            import pandas as pd
 
-        return pd.Series([not any(next(_automaton(p).iter(f" {normalise(t)} "), None) for p in shipped.value) if isinstance(t, str) else True for t in text], dtype=bool)
+            auto = automaton(shipped.value, token)
+            return pd.Series([not isinstance(t, str) or not len(auto) or next(auto.iter(f" {normalise(t)} "), None) is None for t in text], dtype=bool)
 
-    return transform_rows(docs, lambda c: ({}, clean(c["text"].cast("string"))))
+        docs = transform_rows(docs, lambda c, clean=clean: ({}, clean(c["text"].cast("string"))))
+    return docs

@@ -11,7 +11,8 @@ on its whole text.
 
 Defined results: null, empty and letterless texts get the language NULL with distance NULL; repeated
 rows get one result each; null language labels are no training data; without any labelled document
-every language is NULL; an empty table gives an empty result.
+every language is NULL; equally frequent n-grams rank by code; an empty table gives an empty result; texts are read
+whole; other columns, also of clashing names, are not looked at.
 """
 
 from __future__ import annotations

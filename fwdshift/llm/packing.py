@@ -5,21 +5,24 @@ is packed. Documents are spread over partitions by hash; each partition packs it
 best-fit decreasing and gets a lower bound on its bins from dual feasible functions: rounding
 functions that never let a full bin exceed 1. Where the bound equals the bin count the packing is
 certified optimal. Partitions with a gap exchange documents: they are dealt anew over as many
-partitions by another hash and packed again; the better of both packings stays. That is repeated
-until no gap is left, nothing is gained, or `rounds` rounds are done.
+partitions by another hash and packed again; the better of both packings stays. A single partition with a gap exchanges with a
+certified one. That is repeated until no gap is left or a round gains nothing.
 
 Only (doc_id, tokens) rows move; partitions hold about `per_partition` documents at any size of the
 corpus, and the driver sees sums only.
 
 Defined results: a null or empty text has one row with piece 0, 0 tokens and no bin; repeated rows are
-packed each for itself; equal lengths go by doc_id; an empty table gives an empty result.
+packed each for itself; equal lengths go by doc_id; an empty table gives an empty result; texts are counted whole;
+other columns, also of clashing names, are not looked at.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import pick_docs, staged
@@ -111,21 +114,32 @@ def _sums(packed: DataFrame) -> tuple[int, int, int]:
     return int(r[0] or 0), int(r[1] or 0), int(r[2])
 
 
-def pack(docs: DataFrame, capacity: int = CAPACITY, per_partition: int = 20_000, rounds: int = 3) -> DataFrame:
+def words(text: Column) -> Column:
+    """Runs of non-blank characters. For text without blanks pack by another count, such as op7's."""
+    return F.regexp_count(text, F.lit(r"\S+"))
+
+
+def pack(docs: DataFrame, capacity: int = CAPACITY, per_partition: int = 20_000, count: Callable[[Column], Column] = words) -> DataFrame:
     """(doc_id, piece, tokens, bin_id, bin_offset, certified) of every piece of every document.
 
-    Tokens are runs of non-blank characters; `certified` tells that the partition's bin count is proven minimal.
+    `count` gives the tokens of a text; `certified` tells that the partition's bin count is proven minimal.
     """
-    items = pick_docs(docs).select("doc_id", F.coalesce(F.regexp_count("text", F.lit(r"\S+")), F.lit(0)).cast("bigint").alias("tokens"))
+    items = pick_docs(docs).select("doc_id", F.coalesce(count(F.col("text")), F.lit(0)).cast("bigint").alias("tokens"))
     items = staged(items, "pack-items")
     parts = max(1, -(-items.count() // per_partition))
     packed = _pack(items, parts, "r1", capacity, "pack-1")
     done: list[DataFrame] = []
-    for n in range(2, rounds + 1):
-        bins, open_bins, gaps = _sums(packed)
-        if gaps < 2:  # with one partition left there is nobody to exchange with
-            break
+    n = 1
+    while True:
+        n += 1
+        _, open_bins, gaps = _sums(packed)
         gap = F.col("bins") > F.col("bound")
+        if gaps == 1:  # a partner for it
+            other = packed.where(~gap).agg(F.min("part"), F.min_by("bins", "part")).first()
+            if other[0] is not None:
+                gap, open_bins, gaps = gap | (F.col("part") == other[0]), open_bins + other[1], 2
+        if gaps < 2:
+            break
         new = _pack(packed.where(gap).where("last").select("doc_id", "total").withColumnRenamed("total", "tokens"), gaps, f"r{n}", capacity, f"pack-{n}")
         if _sums(new)[0] >= open_bins:
             break

@@ -7,7 +7,9 @@ batches. Scoring covers every document.
 
 Defined results: null text counts as the empty text; the empty text and texts without a word get
 all-zero statistics and are scored like any other; repeated rows get one result each; without usable
-labels of both classes every document is kept with probability 1; an empty table gives an empty result.
+labels of both classes every document is kept with probability 1; a probability equal to the threshold is kept; an
+empty table gives an empty result; texts are read whole; other columns, also of clashing names, pass through where
+documents are dropped and aren't looked at else.
 """
 
 from __future__ import annotations

@@ -82,7 +82,7 @@ b AS (
   SELECT item_id, list_transform(regexp_extract_all(text, '[\p{L}\p{N}_]+'), lambda x : lower(x)) AS bw FROM benchmark),
 pair AS (
   SELECT doc_id, item_id, w, g, lw, bw, len(bw) AS n FROM dl JOIN b
-  ON contains(' ' || array_to_string(lw, ' ') || ' ', ' ' || array_to_string(bw, ' ') || ' ') WHERE len(bw) >= 5),
+  ON contains(' ' || array_to_string(lw, ' ') || ' ', ' ' || array_to_string(bw, ' ') || ' ') WHERE len(bw) >= 1),
 hit AS (
   SELECT doc_id, item_id, w, g, n,
          unnest(list_filter(range(1, len(w) - n + 2), lambda i : array_to_string(lw[i:i + n - 1], ' ') = array_to_string(bw, ' '))) AS i
