@@ -2,7 +2,12 @@
 
 Every stage takes (spark, docs, sf_dir), works on all that the one before kept, and returns a
 DataFrame; all but the last return the columns of documents. Between stages the rows are written as
-Parquet into the shared folder and read again. Empty tables and any extra columns pass through.
+Parquet into the shared folder and read again.
+
+Defined results, of every stage: empty tables give empty tables; null and empty texts and null ids are kept by
+all stages that don't judge them otherwise (quality scores a null text as an empty one); repeated rows are one group of
+near duplicates, so one stays, but rows of null text all stay; ties fall as the operators define it; very long texts
+are worked on whole; extra columns pass through up to the last stage, also where names differ by case only.
 """
 
 from __future__ import annotations
