@@ -1,4 +1,8 @@
-"""Joins by prefix, range and time that stay equi-joins, so that they hash or merge instead of looping."""
+"""Joins by prefix, range and time that stay equi-joins, so that they hash or merge instead of looping.
+
+Nulls: a null address, bound, time or key matches nothing; left joins keep its row with null values. A range whose
+lo exceeds hi holds nothing. Equal rows each count; empty sides give the result of an empty match.
+"""
 
 from __future__ import annotations
 
@@ -33,7 +37,7 @@ def range_join(points: DataFrame, ranges: DataFrame, point: str, lo: str, hi: st
     A range is repeated for each bucket it touches, a point has one bucket, so no pair comes twice.
     """
     p = points.withColumn("_b", F.shiftright(F.col(point), bits))
-    r = ranges.withColumn("_b", F.explode(F.sequence(F.shiftright(F.col(lo), bits), F.shiftright(F.col(hi), bits))))
+    r = ranges.where(F.col(lo) <= F.col(hi)).withColumn("_b", F.explode(F.sequence(F.shiftright(F.col(lo), bits), F.shiftright(F.col(hi), bits))))
     return p.join(r, [*on, "_b"]).where(F.col(point).between(F.col(lo), F.col(hi))).drop("_b")
 
 
@@ -54,9 +58,22 @@ def asof_join(left: DataFrame, right: DataFrame, on: list[str], ts: str, values:
     return out.select(*lcols, *[F.col(f"_r.{v}").alias(v) for v in values])
 
 
-def interval_join(left: DataFrame, right: DataFrame, on: list[str], ts: str, start: str, end: str) -> DataFrame:
-    """Left rows with the right rows of equal `on` whose interval [start, end] holds their time."""
-    return left.join(right, on).where(F.col(ts).between(F.col(start), F.col(end)))
+def interval_join(left: DataFrame, right: DataFrame, on: list[str], ts: str, start: str, end: str, seconds: int = 3600) -> DataFrame:
+    """Left rows with the right rows of equal `on` whose interval [start, end] holds their time; both sides by slots of so many seconds too, so a key of many rows is spread."""
+    slot = lambda c: F.floor(F.unix_micros(F.col(c).cast("timestamp")) / (seconds * 1_000_000))
+    a = left.withColumn("_slot", slot(ts))
+    b = right.where(F.col(start) <= F.col(end)).withColumn("_slot", F.explode(F.sequence(slot(start), slot(end))))
+    return a.join(b, [*on, "_slot"]).where(F.col(ts).between(F.col(start), F.col(end))).drop("_slot")
+
+
+def global_rank(df: DataFrame, key: str, bits: int = 12) -> DataFrame:
+    """df with `_rank` (from 1) by a whole-number key: ranked within blocks of 2^bits keys, behind the sizes of the blocks before, so no task sorts all rows."""
+    block = F.shiftright(F.col(key).cast("bigint"), bits)
+    own = df.withColumn("_block", block)
+    sizes = own.groupBy("_block").agg(F.count("*").alias("_size"))
+    before = sizes.withColumn("_before", F.coalesce(F.sum("_size").over(Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("_block", "_before")  # a row a block
+    w = Window.partitionBy("_block").orderBy(key)
+    return own.withColumn("_own", F.row_number().over(w)).join(before, "_block").withColumn("_rank", F.col("_own") + F.col("_before")).drop("_block", "_own", "_before")
 
 
 def coalesce_ranges(df: DataFrame, by: list[str], lo: str = "lo", hi: str = "hi") -> DataFrame:

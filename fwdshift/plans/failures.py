@@ -1,22 +1,27 @@
-"""Properties under failures: every single link, nodes, and sets of links."""
+"""Properties under failures: every single link, nodes, and sets of links.
+
+What a failure does depends on a prefix's behaviour and on the access lists that speak of it: such a pair is one
+unit, evaluated once in one task for all failures beside each other, each replayed from the trace without failure.
+Prefixes only come back in by a join with their units.
+"""
 
 from __future__ import annotations
 
-from collections import defaultdict
+import json
+from functools import lru_cache
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..state import staged
 from . import routing
 
-LOST = "scenario bigint, src bigint, lo bigint, plen int"
+LOST = "unit bigint, scenario bigint, src bigint, value bigint, evaluated bigint"
 
 
 def undirected(links: DataFrame) -> DataFrame:
-    """(scenario, a, b) of each link, numbered by (a, b)."""
-    from pyspark.sql import Window
-
+    """(scenario, a, b) of each link, numbered by (a, b). The topology is the small side."""
     e = links.where("u < v").select(F.col("u").alias("a"), F.col("v").alias("b")).distinct()
     return e.withColumn("scenario", F.row_number().over(Window.orderBy("a", "b")).cast("bigint"))
 
@@ -24,82 +29,131 @@ def undirected(links: DataFrame) -> DataFrame:
 def fail_links(links: DataFrame, failed: DataFrame) -> DataFrame:
     """links without the pairs failed(a, b)."""
     both = failed.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(failed.select(F.col("b").alias("u"), F.col("a").alias("v")))
-    return links.join(F.broadcast(both), ["u", "v"], "left_anti").select(*links.columns)
+    return links.join(both.distinct(), ["u", "v"], "left_anti").select(*links.columns)
 
 
 def fail_nodes(links: DataFrame, nodes: list[int]) -> DataFrame:
     return links.where(~F.col("u").isin(nodes) & ~F.col("v").isin(nodes))
 
 
-def _deliver(best: dict, denied: set, node: int) -> bool:
-    """Whether traffic from a node follows the best routes (all of them) to its origin without a denial on some path."""
-    seen, todo = set(), [node]
+def without(f: routing.Facts, a: int, b: int) -> routing.Facts:
+    """Facts without the links between two nodes."""
+    links = dict(f.links)
+    for x, y in ((a, b), (b, a)):
+        links[x] = [p for p in links.get(x, []) if p[0] != y]
+    return routing.Facts(**{**f.__dict__, "links": links})
+
+
+def delivers(best: dict, denied: set, node: int, avoid: int | None = None) -> bool:
+    """Whether some best route of a node leads to the origin without a denied hop (and around a node)."""
+    seen, todo = {node}, [node] if node != avoid else []
     while todo:
         n = todo.pop()
         for r in best.get(n, ()):
-            if r[routing.NH] == n:
+            nh = r[routing.NH]
+            if nh == n:
                 return True
-            hop = (n, r[routing.NH])
-            if hop not in denied and r[routing.NH] not in seen:
-                seen.add(r[routing.NH])
-                todo.append(r[routing.NH])
+            if (n, nh) not in denied and nh not in seen and nh != avoid:
+                seen.add(nh)
+                todo.append(nh)
     return False
 
 
-def lost_by_link(origins: DataFrame, links: DataFrame, f: routing.Facts, denied: DataFrame | None = None, proto: str = "igp", incremental: bool = True, groups: int | None = None) -> DataFrame:
-    """(scenario, src, lo, plen): reachability that the failure of one link (scenario) takes away; scenario 0 lists what holds without failure.
+def path_count(best: dict, denied: set, node: int) -> int:
+    """Number of forwarding paths from a node to an origin."""
+
+    @lru_cache(maxsize=None)
+    def count(n: int) -> int:
+        return sum(1 if r[routing.NH] == n else 0 if (n, r[routing.NH]) in denied else count(r[routing.NH]) for r in best.get(n, ()))
+
+    return count(node)
+
+
+def value_of(kind, best: dict, denied: set, node: int) -> int:
+    """A property of a source: 0 where it doesn't hold. kind: 'reach', ('waypoint', node) for all paths, 'load_balance' for the number of paths."""
+    if kind == "reach":
+        return int(delivers(best, denied, node))
+    if kind == "load_balance":
+        return path_count(best, denied, node)
+    return int(delivers(best, denied, node) and not delivers(best, denied, node, avoid=kind[1]))
+
+
+def _units(origins: DataFrame, f: routing.Facts, denied: DataFrame | None) -> DataFrame:
+    """(lo, plen, unit, beh, origin, deny): the prefixes with what stands for all that failures of links can do to them."""
+    m = routing.behaviours(origins, f)
+    if denied is None:
+        return m.withColumn("deny", F.lit("[]")).withColumn("unit", F.col("beh"))
+    d = denied.groupBy("lo", "plen").agg(F.to_json(F.array_sort(F.collect_set(F.array(F.col("node").cast("bigint"), F.col("port").cast("bigint"))))).alias("deny"))
+    return m.join(d, ["lo", "plen"], "left").withColumn("deny", F.coalesce("deny", F.lit("[]"))).withColumn("unit", F.xxhash64("beh", "deny"))
 
-    All scenarios of a prefix run beside each other on one task, each replayed from the trace
-    without failure (or run anew with incremental=False): one shuffle by prefix for all failures.
-    denied(node, port, lo, plen): inbound access lists.
+
+def _scenarios(links: DataFrame, only: list[int] | None) -> dict:
+    """(a, b) -> number of the failed link; the topology is the small side, behind a check of its size."""
+    return {(r["a"], r["b"]): r["scenario"] for r in routing._shipped(undirected(links), "links") if only is None or r["scenario"] in only}
+
+
+def values_by_link(origins: DataFrame, links: DataFrame, f: routing.Facts, denied: DataFrame | None = None, proto: str = "igp", incremental: bool = True, groups: int | None = None, kind="reach", only: list[int] | None = None, prune: bool = False) -> tuple[DataFrame, DataFrame]:
+    """(unit, scenario, src, value, evaluated) and the members (lo, plen, unit): scenario 0 lists what holds without failure, the others what changes.
+
+    denied(node, port, lo, plen): inbound access lists. incremental=False simulates each failure anew. only: some
+    failures. prune: failures one after the other, each asking only for what all before have left, and none once nothing is left.
     """
     spark = origins.sparkSession
-    pairs = {(r["a"], r["b"]): r["scenario"] for r in undirected(links).collect()}  # the topology is the small side
-    shipped = spark.sparkContext.broadcast((f, pairs))
-    groups = groups or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    key = F.pmod(F.xxhash64("lo", "plen"), F.lit(groups))
-    o = origins.select("node", "lo", "plen", "port", "med", "as_path").withColumn("gid", key)
-    d = (denied if denied is not None else origins.select("node", "port", "lo", "plen").limit(0)).select(*[F.col(c).alias(c) for c in ("node", "port", "lo", "plen")]).withColumn("gid", key)
-
-    def cut(facts: routing.Facts, a: int, b: int) -> routing.Facts:
-        links_ = dict(facts.links)
-        for x, y in ((a, b), (b, a)):
-            links_[x] = [p for p in links_.get(x, []) if p[0] != y]
-        out = routing.Facts(**{**facts.__dict__, "links": links_})
-        return out
-
-    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+    shipped = spark.sparkContext.broadcast((f, _scenarios(links, only)))
+    members = staged(_units(origins, f, denied).select("lo", "plen", "unit", "beh", "origin", "deny"), "units")
+
+    def run(batches):
         facts, scenarios = shipped.value
-        own = routing._origins(left, proto)
-        deny = defaultdict(set)
-        for r in right.itertuples(index=False):
-            for p in facts.links.get(int(r.node), []):
-                if p[1] == r.port:
-                    deny[int(r.lo), int(r.plen)].add((p[0], int(r.node)))
-        cuts = {s: cut(facts, a, b) for (a, b), s in scenarios.items()}
-        rows, done = [], {}
-
-        def states(lo: int, plen: int, origin: dict) -> tuple[dict, list]:
-            """Best routes without failure and under each; once for each behaviour."""
-            key = routing.behaviour_key(facts, lo, plen, origin, {})
-            if key not in done:
-                base = routing.scratch(facts, proto, lo, plen, origin, {})
-                after = []
+        cuts, last = {}, [None, None, None]
+        hop_of = {(v, pv): u for u, xs in facts.links.items() for v, _, pv, *_ in xs}
+
+        def states(beh: int, lo: int, plen: int, origin: dict) -> tuple[dict, dict]:
+            if last[0] != beh:
+                base = routing.scratch(facts, proto, lo, plen, origin, routing._hiding(facts, lo, plen))
+                last[:] = [beh, base, {}]
+            return last[1], last[2]
+
+        for pdf in batches:
+            rows = []
+            for r in pdf.itertuples(index=False):
+                origin, hide = routing._origin(r.origin, proto), routing._hiding(facts, r.lo, r.plen)
+                deny = {(hop_of[n, p], n) for n, p in json.loads(r.deny) if (n, p) in hop_of}
+                base, after = states(r.beh, r.lo, r.plen, origin)
+                best = routing._final(base)
+                held = {n: x for n in facts.links if n not in origin and (x := value_of(kind, best, deny, n))}
+                rows += [(r.unit, 0, n, x, 0) for n, x in held.items()]
+                left = dict(held)
                 for (a, b), s in scenarios.items():
-                    rounds = routing.replay(cuts[s], proto, lo, plen, origin, {}, base, {a, b})[0] if incremental else routing.scratch(cuts[s], proto, lo, plen, origin, {})
-                    after.append((s, routing._final(rounds)))
-                done[key] = routing._final(base), after
-            return done[key]
-
-        for (lo, plen), origin in own.items():
-            best, after = states(lo, plen, origin)
-            held = {n for n in facts.links if n not in origin and _deliver(best, deny[lo, plen], n)}
-            rows += [(0, n, lo, plen) for n in held]
-            for s, now in after:
-                rows += [(s, n, lo, plen) for n in held if not _deliver(now, deny[lo, plen], n)]
-        return pd.DataFrame(rows, columns=["scenario", "src", "lo", "plen"])
-
-    return o.groupBy("gid").cogroup(d.groupBy("gid")).applyInPandas(run, LOST)
+                    if prune and not left:
+                        break
+                    if s not in after:
+                        if s not in cuts:
+                            cuts[s] = without(facts, a, b)
+                        if incremental:
+                            rounds, looked = routing.replay(cuts[s], proto, r.lo, r.plen, origin, hide, base, {a, b})
+                        else:
+                            rounds = routing.scratch(cuts[s], proto, r.lo, r.plen, origin, hide)
+                            looked = sum(map(len, rounds))
+                        after[s] = routing._final(rounds), looked
+                    now, looked = after[s]
+                    for n, x in list((left if prune else held).items()):
+                        y = value_of(kind, now, deny, n)
+                        if x != y:
+                            rows.append((r.unit, s, n, y, looked))
+                            left.pop(n, None)
+            yield pd.DataFrame(rows, columns=["unit", "scenario", "src", "value", "evaluated"])
+
+    one = members.groupBy("unit").agg(F.min(F.struct("lo", "plen", "beh", "origin", "deny")).alias("p")).select("unit", "p.*")
+    # the units of a behaviour come one after the other, so each failure is simulated once for it
+    parts = routing._parts(spark, groups)
+    found = one.repartition(parts, "beh").sortWithinPartitions("beh").mapInPandas(run, LOST)
+    return found, members.select("lo", "plen", "unit")
+
+
+def lost_by_link(origins: DataFrame, links: DataFrame, f: routing.Facts, denied: DataFrame | None = None, proto: str = "igp", incremental: bool = True, groups: int | None = None, kind="reach", only: list[int] | None = None, prune: bool = False) -> DataFrame:
+    """(scenario, src, lo, plen): properties that the failure of one link (scenario) takes away or changes; scenario 0 lists what holds without failure."""
+    found, members = values_by_link(origins, links, f, denied, proto, incremental, groups, kind, only, prune)
+    return members.join(found, "unit").select("scenario", "src", "lo", "plen")
 
 
 def survive(lost: DataFrame) -> DataFrame:
@@ -107,26 +161,37 @@ def survive(lost: DataFrame) -> DataFrame:
     return lost.groupBy("src", "lo", "plen").agg(F.max("scenario").alias("s")).where("s = 0").select("src", "lo", "plen")
 
 
+def _path(best: dict, node: int) -> tuple:
+    """Next hops from a node on, by first best routes."""
+    out = [node]
+    while (rs := best.get(out[-1])) and rs[0][routing.NH] != out[-1] and len(out) <= len(best):
+        out.append(rs[0][routing.NH])
+    return tuple(out) if best.get(node) else ()
+
+
 def moved_pairs(origins: DataFrame, links: DataFrame, f: routing.Facts, proto: str = "igp", groups: int | None = None) -> DataFrame:
-    """(scenario, moved): for each failed link, how many (node, prefix) change their cost or lose their route; 0 is listed too."""
+    """(scenario, moved, costlier): for each failed link, how many (node, prefix) change their path or lose it, and how many of them its cost too; 0 is listed."""
     spark = origins.sparkSession
-    pairs = {(r["a"], r["b"]): r["scenario"] for r in undirected(links).collect()}
-    shipped = spark.sparkContext.broadcast((f, pairs))
-    groups = groups or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    o = origins.withColumn("gid", F.pmod(F.xxhash64("lo", "plen"), F.lit(groups)))
+    shipped = spark.sparkContext.broadcast((f, _scenarios(links, None)))
+    members = _units(origins, f, None)
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(batches):
         facts, scenarios = shipped.value
         cost = lambda b: b[0][routing.COST] if b else None
-        total: dict = defaultdict(int)
-        for (lo, plen), origin in routing._origins(pdf, proto).items():
-            base = routing.scratch(facts, proto, lo, plen, origin, {})
-            before = routing._final(base)
-            for (a, b), s in scenarios.items():
-                links_ = {**facts.links, **{x: [p for p in facts.links[x] if p[0] != y] for x, y in ((a, b), (b, a))}}
-                rounds, _ = routing.replay(routing.Facts(**{**facts.__dict__, "links": links_}), proto, lo, plen, origin, {}, base, {a, b})
-                after = routing._final(rounds)
-                total[s] += sum(cost(before.get(n, ())) != cost(after.get(n, ())) for n in facts.links)
-        return pd.DataFrame(list(total.items()), columns=["scenario", "moved"])
-
-    return o.groupBy("gid").applyInPandas(run, "scenario bigint, moved bigint").groupBy("scenario").agg(F.sum("moved").alias("moved"))
+        cuts = {s: without(facts, a, b) for (a, b), s in scenarios.items()}
+        for pdf in batches:
+            rows = []
+            for r in pdf.itertuples(index=False):
+                origin, hide = routing._origin(r.origin, proto), routing._hiding(facts, r.lo, r.plen)
+                base = routing.scratch(facts, proto, r.lo, r.plen, origin, hide)
+                before = routing._final(base)
+                paths = {n: _path(before, n) for n in facts.links}
+                for (a, b), s in scenarios.items():
+                    after = routing._final(routing.replay(cuts[s], proto, r.lo, r.plen, origin, hide, base, {a, b})[0])
+                    moved = [n for n in facts.links if paths[n] != _path(after, n)]
+                    rows.append((s, r.n * len(moved), r.n * sum(cost(before.get(n, ())) != cost(after.get(n, ())) for n in moved)))
+            yield pd.DataFrame(rows, columns=["scenario", "moved", "costlier"])
+
+    one = members.groupBy("beh").agg(F.min(F.struct("lo", "plen", "origin")).alias("p"), F.count("*").alias("n")).select("beh", "p.*", "n")
+    got = one.repartition(routing._parts(spark, groups), "beh").mapInPandas(run, "scenario bigint, moved bigint, costlier bigint")
+    return got.groupBy("scenario").agg(F.sum("moved").alias("moved"), F.sum("costlier").alias("costlier"))

@@ -12,18 +12,40 @@ CRITERIA: list[tuple[str, bool]] = [
     ("weight", True), ("lp", True), ("local", True), ("path_len", False), ("origin", False), ("med", False), ("ebgp", True), ("igp_cost", False),
     ("age", True), ("router_id", False), ("cluster_len", False), ("neighbor", False), ("port", False),
 ]
-MULTIPATH_CUT = 8
+MULTIPATH_LAST = "igp_cost"  # the last criterion that equally good routes must agree in
 _CUSTOM: dict[str, Callable[[DataFrame], Column]] = {}
+#: value of each criterion for a route of the simulation, from its fields (preference, path, origin, MED, kind, cost, ...)
+_ROUTE: dict[str, Callable] = {
+    "lp": lambda f, r: r[0], "local": lambda f, r: int(r[4] == "l"), "path_len": lambda f, r: len(r[1]), "origin": lambda f, r: r[2],
+    "med": lambda f, r: r[3], "ebgp": lambda f, r: int(r[4] != "i"), "igp_cost": lambda f, r: r[5],
+}
+_OWN_ROUTE: dict[str, Callable] = {}
 
 
-def register_criterion(name: str, column: Callable[[DataFrame], Column], position: int, higher: bool = False) -> None:
-    """Add an own criterion: a column computed from the candidates, at a place in the order."""
-    _CUSTOM[name] = column
+def multipath_cut() -> int:
+    return [c for c, _ in CRITERIA].index(MULTIPATH_LAST) + 1
+
+
+def route_order() -> tuple | None:
+    """The criteria before the multipath cut for the simulation, as (function of facts and route, sign); None while they are the public ones."""
+    if not _OWN_ROUTE:
+        return None
+    have = _ROUTE | _OWN_ROUTE
+    return tuple((have[name], -1 if higher else 1) for name, higher in CRITERIA[: multipath_cut()] if name in have)
+
+
+def register_criterion(name: str, column: Callable[[DataFrame], Column] | None, position: int, higher: bool = False, route: Callable | None = None) -> None:
+    """Add an own criterion at a place in the order: a column computed from candidate rows, and its value route(facts, route) for the simulation."""
+    if column is not None:
+        _CUSTOM[name] = column
+    if route is not None:
+        _OWN_ROUTE[name] = route
     CRITERIA.insert(position, (name, higher))
 
 
 def unregister_criterion(name: str) -> None:
     _CUSTOM.pop(name, None)
+    _OWN_ROUTE.pop(name, None)
     CRITERIA[:] = [c for c in CRITERIA if c[0] != name]
 
 
@@ -45,7 +67,7 @@ def best(cands: DataFrame, by: list[str], k: int = 1, criteria=None) -> DataFram
     if k == 1:
         b = cands.groupBy(*by).agg(F.min_by(F.struct(*rest), F.struct(*keys)).alias("_r"))
         return b.select(*by, "_r.*")
-    equal = [(-c.cast("bigint") if higher else c.cast("bigint")) for c, higher in _keys(cands, criteria[:MULTIPATH_CUT])]
+    equal = [(-c.cast("bigint") if higher else c.cast("bigint")) for c, higher in _keys(cands, criteria[: multipath_cut()])]
     q = cands.withColumn("_q", F.dense_rank().over(Window.partitionBy(*by).orderBy(*equal))).withColumn("_n", F.row_number().over(Window.partitionBy(*by).orderBy(*keys)))
     return q.where((F.col("_q") == 1) & (F.col("_n") <= k)).drop("_q", "_n")
 

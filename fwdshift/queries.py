@@ -9,17 +9,16 @@ from pyspark.sql import DataFrame, SparkSession
 from . import workloads as W
 
 NAMES = (
-    "f0_fib_delta f0_edge_delta f0_reach_delta f0_waypoint_delta "
-    "n1_igp_distance n1_igp_distance_rounds n1_igp_fib n1_link_down_fib_delta n1_cost_change_fib_delta n1_all_pairs_reach n1_reach_delta n1_reach_survives_single_failure n1_lost_by_failure n1_pairs_moved_by_failure "
-    "n2_bgp_best_path_len n2_bgp_fib n2_multipath_fib n2_interface_down_fib_delta n2_interface_up_fib_delta n2_neighbor_del_fib_delta n2_neighbor_add_fib_delta n2_network_add_fib_delta n2_network_del_fib_delta "
-    "n2_multipath_fib_delta n2_local_pref_fib_delta n2_aggregation_fib_delta n2_static_route_fib_delta n2_reach_delta n2_load_balance n2_load_balance_delta n2_survives_single_failure n3_reach_survives_single_failure "
-    "n4_fib_snapshot n4_fib_delta n4_paired_updates n4_rule_effects n4_batched_triples n4_atoms n4_ec_count n4_ec_update n4_lpm_lookup n4_acl_first_match "
-    "n5_hourly_churn n5_churn_shares n5_failure_median n5_sessions n5_asof_cost n6_external_routes select_best select_best_cascade select_multipath n7_line_changes w1_update_sizes w1_update_cube w8_snapshots w8_update_sizes n8_page_graph"
+    "f0_fib_delta f0_edge_delta f0_reach_delta f0_waypoint_delta f0_batch_counts "
+    "n1_igp_distance n1_igp_distance_rounds n1_igp_fib n1_link_down_fib_delta n1_cost_change_fib_delta n1_all_pairs_reach n1_reach_delta n1_reach_survives_single_failure n1_lost_by_failure n1_pairs_moved_by_failure n1_acl_reach n1_acl_reach_delta n1_balance_moved_by_failure n1_waypoint_survives "
+    "n2_bgp_best_path_len n2_bgp_fib n2_multipath_fib n2_bgp_rounds n2_bgp_rounds_cascade n2_load_balance n2_load_balance_delta n2_survives_single_failure n3_reach_survives_single_failure "
+    "n4_fib_snapshot n4_fib_delta n4_paired_updates n4_rule_effects n4_transfer_sizes n4_batched_triples n4_atoms n4_ec_count n4_ec_update n4_class_partition n4_lpm_lookup n4_acl_first_match "
+    "n5_hourly_churn n5_churn_shares n5_failure_median n5_sessions n5_asof_cost n6_external_routes n6_external_fib select_best select_best_cascade select_multipath n7_line_changes w1_update_sizes w1_snapshot_changes w1_change_shares w1_update_cube w8_snapshots w8_update_sizes w8_trace n8_page_graph"
 ).split()
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {n: getattr(W, n) for n in NAMES}
+    return {n: getattr(W, n) for n in NAMES} | W.N2_QUERIES
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -124,11 +123,61 @@ def _bgp_fib(name: str, dist: str, links: str, org: str = "org", all_hops: bool
   UNION ALL SELECT home, lo, 24, 100 FROM {org})"""
 
 
-def _n2_step(links: str, org: str = "org", after_org: str = "org", old: str = "links", all_hops=(False, False)) -> str:
-    """Rules before and after as a signed difference; links is the SQL of the changed links, by the old ports."""
-    return f"""WITH RECURSIVE {N2}, l2 AS MATERIALIZED ({links}), o2 AS ({after_org if after_org != 'org' else 'SELECT * FROM org'}),
-{_dist('d', old, 12)}, {_dist('e', 'l2', 12)}, {_bgp_fib('fa', 'd', old, org, all_hops[0])}, {_bgp_fib('fb', 'e', 'l2', 'o2', all_hops[1])}
-{_minus('fa', 'fb', FIB_COLS)}"""
+def _n2_tables(links: str, after_org: str = "SELECT * FROM org", all_hops=(False, False), cables: str = "", extra: str = "") -> str:
+    """fa and fb, the rules before and after (of a session graph l2 and origins o2); extra: more rules of fb; wires: what forwarding uses."""
+    fa, fb = _bgp_fib("fa", "d", "links", "org", all_hops[0]), _bgp_fib("fb0", "e", "l2", "o2", all_hops[1])
+    wires = cables or "SELECT u, v, pu FROM links"
+    return f"""WITH RECURSIVE {N2}, l2 AS MATERIALIZED ({links}), o2 AS ({after_org}),
+{_dist('d', 'links', 12)}, {_dist('e', 'l2', 12)}, {fa}, {fb}, fb AS (SELECT node, lo, plen, port FROM fb0 {extra}), wa AS (SELECT u, v, pu FROM links UNION {wires}), wb AS (SELECT u, v, pu FROM l2 UNION {wires})"""
+
+
+def _n2_fib(tables: str) -> str:
+    return f"{tables} {_minus('fa', 'fb', FIB_COLS)}"
+
+
+#: at the first address of a prefix, the longest rule counts
+LONGEST = """la AS (SELECT * FROM (SELECT *, max(plen) OVER (PARTITION BY node, lo) AS m FROM fa) WHERE plen = m), lb AS (SELECT * FROM (SELECT *, max(plen) OVER (PARTITION BY node, lo) AS m FROM fb) WHERE plen = m)"""
+
+
+def _n2_edges(tables: str) -> str:
+    """Edges that the rules of a prefix make over the wires, before and after."""
+    return f"""{tables},
+{LONGEST},
+ea AS (SELECT DISTINCT lo, u, v FROM la JOIN wa ON u = node AND pu = port), eb AS (SELECT DISTINCT lo, u, v FROM lb JOIN wb ON u = node AND pu = port)
+{_minus('ea', 'eb', 'CAST(lo AS BIGINT) AS lo, CAST(u AS BIGINT) AS u, CAST(v AS BIGINT) AS v')}"""
+
+
+def _n2_reach(tables: str) -> str:
+    """Pairs of edge switches that the rules of a prefix lead from one to the other's own port, before and after."""
+    one = """
+r{x}(lo, src, cur) AS (
+  SELECT DISTINCT f.lo, e.u, e.u FROM l{x} f, (SELECT DISTINCT u FROM links WHERE u >= 12) e UNION
+  SELECT r.lo, r.src, w.v FROM r{x} r JOIN l{x} f ON f.node = r.cur AND f.lo = r.lo JOIN w{x} w ON w.u = f.node AND w.pu = f.port),
+p{x} AS (SELECT DISTINCT r.lo, r.src, r.cur AS dst FROM r{x} r JOIN l{x} f ON f.node = r.cur AND f.lo = r.lo WHERE f.port = 100 AND r.src <> r.cur)"""
+    return f"{tables}, {LONGEST}, {one.format(x='a')}, {one.format(x='b')} {_minus('pa', 'pb', 'CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst, CAST(lo AS BIGINT) AS lo')}"
+
+
+def _n2_changes() -> dict[str, str]:
+    """Tables before and after each of the ten changes."""
+    down = "SELECT * FROM links WHERE NOT (u IN (0, 4) AND v IN (0, 4))"
+    same, customer = "SELECT * FROM links", 184549376
+    out = {
+        "network_add": _n2_tables(same, f"SELECT * FROM org UNION ALL SELECT 13, {customer - 256}"),
+        "network_del": _n2_tables(same, f"SELECT * FROM org WHERE lo <> {customer + 256}"),
+        "neighbor_del": _n2_tables("SELECT * FROM links WHERE NOT (u IN (4, 12) AND v IN (4, 12))"),
+        "neighbor_add": _n2_tables(f"{same} UNION ALL SELECT 4, 18, 1, 50 UNION ALL SELECT 18, 4, 1, 50"),
+        "multipath": _n2_tables(same, all_hops=(False, True)),
+        "static_route": _n2_tables(same, "SELECT * FROM org UNION ALL SELECT 12, 201326592"),
+    }
+    # a failed link is no wire any more
+    out["interface_down"] = _n2_tables(down, cables="SELECT u, v, pu FROM links WHERE false")
+    out["interface_up"] = out["interface_down"].replace("fa AS (", "fx AS (").replace("fb AS (SELECT node", "fa AS (SELECT node").replace("fx AS (", "fb AS (").replace("wa AS (", "wx AS (").replace("wb AS (", "wa AS (").replace("wx AS (", "wb AS (")
+    # the summary's rules are those of a prefix of switch 4, at port 0 there
+    summary = "UNION ALL SELECT s, 184549376, 16, (SELECT arg_min(l.pu, l.v) FROM links l JOIN e x ON x.s = l.v AND x.t = 4 WHERE l.u = e.s AND x.c + 1 = e.c) FROM e WHERE t = 4 AND s <> 4 UNION ALL SELECT 4, 184549376, 16, 0"
+    out["aggregation"] = _n2_tables(same, extra=summary)
+    pref = _n2_tables(same)
+    out["local_pref"] = pref.replace("fb AS (SELECT node, lo, plen, port FROM fb0 )", "fb AS (SELECT node, lo, plen, CASE WHEN node = 12 AND port < 100 THEN (SELECT pu FROM links WHERE u = 12 AND v = 5) ELSE port END AS port FROM fb0)")
+    return out
 
 
 N4 = """
@@ -192,26 +241,53 @@ def oracle_sql() -> dict[str, str]:
     scen = f"WITH RECURSIVE {N1}, {SCENARIOS.format(bound=45)}"
     q["n1_reach_survives_single_failure"] = f"{scen}, {SCENARIO_REACH} SELECT CAST(src AS BIGINT) AS src, CAST(167772160 + 256 * k AS BIGINT) AS lo FROM ok GROUP BY src, k HAVING count(*) = (SELECT count(*) + 1 FROM scen)"
     q["n1_lost_by_failure"] = f"{scen}, {SCENARIO_REACH} SELECT s.scenario, count(*) AS lost FROM scen s, (SELECT src, k FROM ok WHERE scenario = 0) o WHERE NOT EXISTS (SELECT 1 FROM ok x WHERE x.scenario = s.scenario AND x.src = o.src AND x.k = o.k) GROUP BY 1"
-    q["n1_pairs_moved_by_failure"] = f"{scen} SELECT s.scenario, count(*) FILTER (WHERE x.c IS NULL OR x.c <> o.c) AS moved FROM scen s CROSS JOIN (SELECT * FROM sd WHERE scenario = 0) o LEFT JOIN sd x ON x.scenario = s.scenario AND x.s = o.s AND x.t = o.t GROUP BY 1"
+    walk = """
+pth(scenario, s, t, cur, p) AS (
+  SELECT scenario, s, t, s, CAST(s AS VARCHAR) FROM snh UNION
+  SELECT w.scenario, w.s, w.t, h.nh, w.p || '-' || h.nh FROM pth w JOIN snh h ON h.scenario = w.scenario AND h.s = w.cur AND h.t = w.t),
+whole AS MATERIALIZED (SELECT scenario, s, t, p FROM pth WHERE cur = t)"""
+    q["n1_pairs_moved_by_failure"] = (
+        f"{scen}, {walk} SELECT x.scenario, count(*) FILTER (WHERE y.p IS NULL OR y.p <> o.p) AS moved, count(*) FILTER (WHERE e.c IS NULL OR e.c <> f.c) AS costlier FROM scen x CROSS JOIN (SELECT * FROM whole WHERE scenario = 0) o "
+        "LEFT JOIN whole y ON y.scenario = x.scenario AND y.s = o.s AND y.t = o.t JOIN sd f ON f.scenario = 0 AND f.s = o.s AND f.t = o.t LEFT JOIN sd e ON e.scenario = x.scenario AND e.s = o.s AND e.t = o.t GROUP BY 1"
+    )
+    # one best path each: the number of paths is 1 or 0, so it changes where reachability goes
+    q["n1_balance_moved_by_failure"] = q["n1_lost_by_failure"].replace(") o WHERE NOT EXISTS", ") o WHERE NOT EXISTS").replace("count(*) AS lost", "count(*) AS moved")
+    via = """
+rv(scenario, src, k, home, cur, via) AS (
+  SELECT scenario, n_nationkey, s_suppkey, s_nationkey, n_nationkey, n_nationkey = 7 FROM nation CROSS JOIN supplier CROSS JOIN (SELECT scenario FROM scen UNION ALL SELECT 0) UNION
+  SELECT r.scenario, r.src, r.k, r.home, h.nh, r.via OR h.nh = 7 FROM rv r JOIN snh h ON h.scenario = r.scenario AND h.s = r.cur AND h.t = r.home WHERE (r.k + r.cur + 2 * h.nh) % 11 <> 0),
+okv AS MATERIALIZED (SELECT scenario, src, k FROM rv WHERE cur = home AND src <> home AND via)"""
+    q["n1_waypoint_survives"] = f"{scen}, {via} SELECT CAST(src AS BIGINT) AS src, CAST(167772160 + 256 * k AS BIGINT) AS lo FROM okv GROUP BY src, k HAVING count(*) = (SELECT count(*) + 1 FROM scen)"
+    lists = """
+ns AS (SELECT count(*) AS s FROM supplier),
+rule AS (SELECT u, v, j, 167772160 + 256 * ((37 * u + 11 * v + 53 * j) % s) AS a, 167772160 + 256 * ((37 * u + 11 * v + 53 * j) % s) + 256 * (1 + (7 * j + u) % 40) - 65 AS b, (u + v + j) % 3 = 0 AS permit FROM links, range(6) r(j), ns),
+stop AS MATERIALIZED (SELECT s_suppkey AS k, u, v, arg_min(permit, j) AS permit, arg_min(CASE WHEN j = 0 THEN NOT permit ELSE permit END, j) AS turned FROM rule JOIN supplier ON 167772160 + 256 * s_suppkey BETWEEN a AND b GROUP BY 1, 2, 3)"""
+
+    def listed(name: str, column: str) -> str:
+        return f"""
+{name}r(src, k, home, cur) AS (
+  SELECT n_nationkey, s_suppkey, s_nationkey, n_nationkey FROM nation CROSS JOIN supplier UNION
+  SELECT r.src, r.k, r.home, h.nh FROM {name}r r JOIN nh h ON h.s = r.cur AND h.t = r.home LEFT JOIN stop x ON x.k = r.k AND x.u = r.cur AND x.v = h.nh WHERE coalesce(x.{column}, true)),
+{name} AS (SELECT CAST(src AS BIGINT) AS src, CAST(home AS BIGINT) AS dst, CAST(167772160 + 256 * k AS BIGINT) AS lo FROM {name}r WHERE cur = home AND src <> home)"""
+
+    q["n1_acl_reach"] = f"{base}, {lists}, {listed('ra', 'permit')} SELECT src, dst, lo FROM ra"
+    q["n1_acl_reach_delta"] = f"{base}, {lists}, {listed('ra', 'permit')}, {listed('rb', 'turned')} {_minus('ra', 'rb', 'src, dst, lo')}"
+    q["_old_moved"] = f"{scen} SELECT s.scenario, count(*) FILTER (WHERE x.c IS NULL OR x.c <> o.c) AS moved FROM scen s CROSS JOIN (SELECT * FROM sd WHERE scenario = 0) o LEFT JOIN sd x ON x.scenario = s.scenario AND x.s = o.s AND x.t = o.t GROUP BY 1"
 
+    del q["_old_moved"]
     n2 = f"WITH RECURSIVE {N2}, {_dist('d', 'links', 12)}"
     q["n2_bgp_best_path_len"] = f"{n2} SELECT CAST(s AS BIGINT) AS node, CAST(lo AS BIGINT) AS lo, c AS hops FROM d JOIN org ON t = home"
     q["n2_bgp_fib"] = f"{n2}, {_bgp_fib('fa', 'd', 'links')} SELECT {FIB_COLS} FROM fa"
     q["n2_multipath_fib"] = f"{n2}, {_bgp_fib('fa', 'd', 'links', all_hops=True)} SELECT {FIB_COLS} FROM fa"
     down = "SELECT * FROM links WHERE NOT (u IN (0, 4) AND v IN (0, 4))"
-    q["n2_interface_down_fib_delta"] = _n2_step(down)
-    q["n2_interface_up_fib_delta"] = f"SELECT node, lo, plen, port, -diff AS diff FROM ({_n2_step(down)})"
-    q["n2_neighbor_del_fib_delta"] = _n2_step("SELECT * FROM links WHERE NOT (u IN (4, 12) AND v IN (4, 12))")
-    q["n2_neighbor_add_fib_delta"] = _n2_step("SELECT * FROM links UNION ALL SELECT 4, 18, 1, 50 UNION ALL SELECT 18, 4, 1, 50")
-    q["n2_network_add_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 13, 184549120")
-    q["n2_network_del_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org WHERE lo <> {184549376 + 256}")
-    q["n2_multipath_fib_delta"] = _n2_step("SELECT * FROM links", all_hops=(False, True))
-    q["n2_static_route_fib_delta"] = _n2_step("SELECT * FROM links", after_org=f"SELECT * FROM org UNION ALL SELECT 12, 201326592")
-    summary = _bgp_fib("fa", "d", "links", "og").replace("24 AS plen", "16 AS plen").replace("lo, 24, 100", "lo, 16, 0")
-    q["n2_aggregation_fib_delta"] = f"{n2}, og AS (SELECT 4 AS home, 184549376 AS lo), {summary} SELECT {FIB_COLS}, CAST(1 AS BIGINT) AS diff FROM fa"
-    pref = "fb AS (SELECT node, lo, plen, CASE WHEN node = 12 AND port < 100 THEN (SELECT pu FROM links WHERE u = 12 AND v = 5) ELSE port END AS port FROM fa)"
-    q["n2_local_pref_fib_delta"] = f"{n2}, {_bgp_fib('fa', 'd', 'links')}, {pref} {_minus('fa', 'fb', FIB_COLS)}"
-    q["n2_reach_delta"] = f"WITH {N2} SELECT CAST(s AS BIGINT) AS src, CAST(home AS BIGINT) AS dst, CAST(lo AS BIGINT) AS lo, CAST(-1 AS BIGINT) AS diff FROM org, (SELECT DISTINCT u AS s FROM links WHERE u >= 12) WHERE s <> home AND lo = {184549376 + 256}"
+    q["n2_bgp_rounds"] = q["n2_bgp_rounds_cascade"] = q["n2_bgp_fib"]
+    for kind, tables in _n2_changes().items():
+        q[f"n2_{kind}_fib_delta"], q[f"n2_{kind}_edge_delta"], q[f"n2_{kind}_reach_delta"] = _n2_fib(tables), _n2_edges(tables), _n2_reach(tables)
+    q["n6_external_fib"] = f"""{n2},
+ext AS (SELECT o_custkey % 8 + 12 AS home, 218103808 + 256 * (o_orderkey % 65536) AS lo, min(CASE WHEN o_orderstatus = 'P' THEN CAST(substr(o_orderpriority, 1, 1) AS BIGINT) ELSE 0 END) AS med FROM orders WHERE o_orderstatus <> 'F' GROUP BY 1, 2),
+bl AS MATERIALIZED (SELECT d.s, x.lo, min(100 * d.c + x.med) AS w FROM ext x JOIN d ON d.t = x.home GROUP BY 1, 2),
+fa AS (SELECT b.s AS node, b.lo, 24 AS plen, CASE WHEN b.w < 100 THEN 200 ELSE (SELECT arg_min(l.pu, l.v) FROM links l JOIN bl y ON y.s = l.v AND y.lo = b.lo WHERE l.u = b.s AND y.w + 100 = b.w) END AS port FROM bl b)
+SELECT {FIB_COLS} FROM fa"""
     q["n2_load_balance"] = f"{n2}, {LOAD.format(d='d', l='links', name='lb')} SELECT {LB_COLS} FROM lb"
     q["n2_load_balance_delta"] = (
         f"{n2}, cut AS MATERIALIZED ({down}), {_dist('e', 'cut', 12)}, {LOAD.format(d='d', l='links', name='lb')}, {LOAD.replace('pw', 'pv').format(d='e', l='cut', name='lc')} {_minus('lb', 'lc', LB_COLS)}"
@@ -244,8 +320,14 @@ SELECT CAST(node AS BIGINT) AS node, CAST(old_port AS BIGINT) AS old_port, CAST(
     q["n4_rule_effects"] = q["n4_rule_effects"].replace("SELECT node, c, coalesce(a24", "SELECT cell.node, c, coalesce(a24")
     q["n4_atoms"] = f"WITH {N4}, {_at('fa', W.CUT)}, {ATOMS} SELECT CAST(lo AS BIGINT) AS lo, CAST(hi AS BIGINT) AS hi FROM atom"
     q["n4_ec_count"] = f"WITH {N4}, {_at('fa', W.CUT)}, {ATOMS}, {CLASSES.format(atoms='atom', fib='fa')}"
-    both = ATOMS.replace("FROM fa", "FROM fu")
-    q["n4_ec_update"] = f"{N4_PAIR}, fu AS (SELECT lo, plen FROM fa UNION SELECT lo, plen FROM fb), {both}, {CLASSES.format(atoms='atom', fib='fb')}"
+    cut_b = ATOMS.replace("FROM fa", "FROM fb")
+    parts = CLASSES.format(atoms="atom", fib="fb").split("SELECT count(*) AS atoms")[0]
+    runs = """,
+one AS (SELECT a.lo, a.hi, s, CASE WHEN s IS DISTINCT FROM lag(s) OVER (ORDER BY a.lo) THEN 1 ELSE 0 END AS f FROM atom a JOIN sig USING (lo)),
+run AS (SELECT min(lo) AS lo, max(hi) AS hi, s FROM (SELECT *, sum(f) OVER (ORDER BY lo ROWS UNBOUNDED PRECEDING) AS g FROM one) GROUP BY g, s)"""
+    q["n4_ec_update"] = f"{N4_PAIR}, {cut_b}, {parts}{runs} SELECT count(*) AS intervals, count(DISTINCT s) AS ecs FROM run"
+    q["n4_class_partition"] = f"{N4_PAIR}, {cut_b}, {parts}{runs} SELECT CAST(lo AS BIGINT) AS lo, CAST(hi AS BIGINT) AS hi, CAST(min(lo) OVER (PARTITION BY s) AS BIGINT) AS least FROM run"
+    q["n4_transfer_sizes"] = f"SELECT node, old_port, new_port, CAST(sum(hi - lo + 1) AS BIGINT) AS addresses FROM ({q['n4_rule_effects']}) GROUP BY 1, 2, 3"
     points = "pt AS (SELECT p_partkey, n_nationkey AS node, 201326592 + (p_partkey // 4) * 256 + 1 AS addr FROM part CROSS JOIN nation)"
     q["n4_lpm_lookup"] = f"WITH {N4}, {_at('fa', W.CUT)}, {points} SELECT CAST(pt.node AS BIGINT) AS node, p_partkey, CAST(coalesce(a.plen, b.plen, 0) AS BIGINT) AS plen, CAST(coalesce(a.port, b.port, 0) AS BIGINT) AS port FROM pt LEFT JOIN fa a ON a.node = pt.node AND a.plen = 24 AND a.lo = addr - addr % 256 LEFT JOIN fa b ON b.node = pt.node AND b.plen = 20 AND b.lo = addr - addr % 4096"
     q["n4_acl_first_match"] = f"WITH {N4}, r AS (SELECT node, row_number() OVER (PARTITION BY node ORDER BY ts, l_orderkey, l_linenumber) AS seq, lo, plen, acl FROM log), {points} SELECT CAST(pt.node AS BIGINT) AS node, p_partkey, CAST(min(seq) AS BIGINT) AS seq, CAST(arg_min(CAST(acl AS INT), seq) AS BIGINT) AS permit FROM pt JOIN r ON r.node = pt.node AND r.lo = CASE WHEN r.plen = 24 THEN addr - addr % 256 ELSE addr - addr % 4096 END GROUP BY 1, 2"
@@ -268,6 +350,11 @@ x AS (SELECT p.conv_id, p.turn, c.line, c.n FROM p JOIN c ON c.conv_id = p.conv_
 y AS (SELECT conv_id, turn, line, sum(n) AS n FROM x GROUP BY ALL)
 SELECT conv_id, turn, CAST(sum(greatest(n, 0)) AS BIGINT) AS added, CAST(sum(greatest(-n, 0)) AS BIGINT) AS removed FROM y WHERE n <> 0 GROUP BY 1, 2"""
     q["w1_update_sizes"] = f"WITH {N4} SELECT strftime(ts, '%Y-%m') AS month, count(*) FILTER (WHERE NOT acl) AS fwd_rules, count(*) FILTER (WHERE acl) AS acl_rules, count(DISTINCT node) AS devices FROM log GROUP BY 1"
+    q["w1_snapshot_changes"] = f"""WITH {N4},
+lm AS (SELECT node, lo, plen, strftime(ts, '%Y-%m') AS month, arg_max(CASE WHEN absent THEN 0 ELSE port END, (ts, l_orderkey, l_linenumber)) AS now FROM log GROUP BY 1, 2, 3, 4),
+x AS (SELECT *, coalesce(lag(now) OVER (PARTITION BY node, lo, plen ORDER BY month), 0) AS was FROM lm)
+SELECT month, count(*) FILTER (WHERE was = 0) AS came, count(*) FILTER (WHERE now = 0) AS went, count(*) FILTER (WHERE now > 0 AND was > 0) AS replaced FROM x WHERE now <> was GROUP BY 1"""
+    q["w1_change_shares"] = f"SELECT count(*) AS updates, CAST(sum(n) AS BIGINT) AS changed, count(*) FILTER (WHERE n < 100) AS lt100, count(*) FILTER (WHERE n < 600) AS lt600 FROM (SELECT came + went + replaced AS n FROM ({q['w1_snapshot_changes']}))"
     q["w1_update_cube"] = f"WITH {N4} SELECT CAST(node % 5 AS VARCHAR) AS region, CASE WHEN acl THEN 'acl' ELSE 'fwd' END AS kind, count(*) AS rules FROM log GROUP BY CUBE (1, 2)"
     w8 = f"""
 e AS (SELECT event_id, event_type, k, ntile(67) OVER (ORDER BY event_id) AS step, event_id % 50 AS link FROM {ev}),
@@ -277,5 +364,22 @@ snap AS (SELECT g.step, g.link,
   (SELECT arg_max(1 + k % 10, event_id) FROM e WHERE e.link = g.link AND e.step <= g.step AND event_type = 'purchase' AND k < 25) AS extra FROM g)"""
     q["w8_snapshots"] = f"WITH {w8} SELECT CAST(step AS INT) AS step, link, CAST(down AS INT) AS down, CAST(coalesce(extra, 0) AS INT) AS extra FROM snap"
     q["w8_update_sizes"] = f"WITH {w8}, x AS (SELECT *, lag(down) OVER w AS pd, lag(extra) OVER w AS pe FROM snap WINDOW w AS (PARTITION BY link ORDER BY step)) SELECT CAST(step AS BIGINT) AS step, count(*) FILTER (WHERE down <> pd) AS flips, count(*) FILTER (WHERE extra IS DISTINCT FROM pe) AS edits FROM x WHERE step > 1 GROUP BY 1"
+    # the tables of all snapshots at once, then neighbours compared
+    q["w8_trace"] = f"""WITH RECURSIVE {N1}, {w8},
+num AS (SELECT row_number() OVER (ORDER BY u, v) - 1 AS link, u AS a, v AS b FROM links WHERE u < v),
+sl AS MATERIALIZED (SELECT s.step, l.u, l.v, coalesce(s.extra, l.cost) AS cost, l.pu FROM links l JOIN num n ON n.a = least(l.u, l.v) AND n.b = greatest(l.u, l.v) JOIN snap s ON s.link = n.link WHERE s.down = 0),
+tdr(step, s, t, c) AS (
+  SELECT step, u, u, CAST(0 AS BIGINT) FROM range(1, 68) z(step), (SELECT DISTINCT u FROM links) UNION
+  SELECT d.step, d.s, l.v, CAST(d.c + l.cost AS BIGINT) FROM tdr d JOIN sl l ON l.step = d.step AND d.t = l.u WHERE d.c + l.cost <= 90),
+td AS MATERIALIZED (SELECT step, s, t, min(c) AS c FROM tdr GROUP BY ALL),
+tnh AS MATERIALIZED (
+  SELECT d.step, d.s, d.t, arg_min(l.pu, l.v) AS pu FROM td d JOIN sl l ON l.step = d.step AND l.u = d.s JOIN td e ON e.step = d.step AND e.s = l.v AND e.t = d.t
+  WHERE d.s <> d.t AND l.cost + e.c = d.c GROUP BY ALL),
+moved AS (SELECT coalesce(b.step, a.step + 1) AS step, coalesce(b.t, a.t) AS t, count(*) AS n FROM tnh a FULL JOIN tnh b ON b.step = a.step + 1 AND b.s = a.s AND b.t = a.t WHERE a.pu IS DISTINCT FROM b.pu GROUP BY 1, 2),
+home AS (SELECT s_nationkey AS t, count(*) AS k FROM supplier GROUP BY 1)
+SELECT z.step, CAST(coalesce(sum(m.n * h.k), 0) AS BIGINT) AS changed, CAST(coalesce(sum(h.k), 0) AS BIGINT) AS prefixes FROM range(2, 68) z(step) LEFT JOIN (moved m JOIN home h ON h.t = m.t) ON m.step = z.step GROUP BY 1"""
     q["n8_page_graph"] = "SELECT path, count(*) AS links, count(DISTINCT page_id) AS pages FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS path FROM pages) GROUP BY 1"
+    b2 = lambda how, *v: f"('{how}', " + ", ".join(f"CAST({x} AS BIGINT)" for x in v) + ")"
+    # four single rules of two steps each; as a batch two first steps and one second
+    q["f0_batch_counts"] = f"SELECT * FROM (VALUES {b2('single', 4, 4)}, {b2('batch', 2, 1)}) t(how, step1, step2)"
     return q

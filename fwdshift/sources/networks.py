@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import ip
+from ..operators.joins import global_rank
 from ..state import table
 
 LOCAL = 100  # port towards hosts
@@ -67,6 +68,25 @@ def backbone_denied(links: DataFrame, origins: DataFrame) -> DataFrame:
     return l.join(k, "r").select(F.col("v").alias("node"), F.col("pv").alias("port"), "lo", "plen")
 
 
+def backbone_lists(links: DataFrame, origins: DataFrame) -> DataFrame:
+    """Access lists of N1 in both directions, six overlapping ranges of suppliers each: acl(node, port, dir, seq, dst_lo, dst_hi, permit).
+
+    On the directed link u to v: at v inbound where u + v is odd, else at u outbound. Rule j begins at supplier
+    (37 u + 11 v + 53 j) mod s, s being the number of suppliers, holds 1 + (7 j + u) mod 40 of them, ends 64 addresses
+    short, and permits where u + v + j is a multiple of 3.
+    """
+    s = origins.select("lo").distinct().count()
+    j = links.select("u", "pu", "v", "pv").withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(5))))
+    first = F.pmod(37 * F.col("u") + 11 * F.col("v") + 53 * F.col("j"), F.lit(s))
+    lo = F.lit(SUPPLIER_NET) + 256 * first
+    hi = lo + 256 * (1 + F.pmod(7 * F.col("j") + F.col("u"), F.lit(40))) - 65
+    odd = (F.col("u") + F.col("v")) % 2 == 1
+    return j.select(
+        F.when(odd, F.col("v")).otherwise(F.col("u")).alias("node"), F.when(odd, F.col("pv")).otherwise(F.col("pu")).alias("port"), F.when(odd, "in").otherwise("out").alias("dir"),
+        F.col("j").alias("seq"), lo.alias("dst_lo"), hi.alias("dst_hi"), ((F.col("u") + F.col("v") + F.col("j")) % 3 == 0).alias("permit"),
+    )
+
+
 def fat_tree_links(spark: SparkSession, k: int) -> DataFrame:
     """N2(k): cores, then aggregation by pod, then edge by pod; cost 1."""
     h = k // 2
@@ -94,7 +114,8 @@ def provider_links(spark: SparkSession, d: str, region: int) -> DataFrame:
     """N3: suppliers of a region; a chain by key and the n/2 pairs that share most orders."""
     s = table(spark, d, "supplier").select("s_suppkey", "s_nationkey").join(F.broadcast(table(spark, d, "nation").where(F.col("n_regionkey") == region).select(F.col("n_nationkey").alias("s_nationkey"))), "s_nationkey").select("s_suppkey")
     n = s.count()
-    chain = s.withColumn("b", F.lead("s_suppkey").over(Window.orderBy("s_suppkey"))).where("b is not null").select(F.col("s_suppkey").alias("a"), "b")
+    ranked = global_rank(s, "s_suppkey")
+    chain = ranked.select(F.col("s_suppkey").alias("a"), (F.col("_rank") + 1).alias("_rank")).join(ranked.withColumnRenamed("s_suppkey", "b"), "_rank").select("a", "b")
     li = table(spark, d, "lineitem").select("l_orderkey", F.col("l_suppkey").alias("s_suppkey")).distinct().join(s, "s_suppkey", "left_semi")
     pairs = li.withColumnRenamed("s_suppkey", "a").join(li.withColumnRenamed("s_suppkey", "b"), "l_orderkey").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
     top = pairs.orderBy(F.desc("n"), "a", "b").limit(n // 2).select("a", "b")
