@@ -11,7 +11,7 @@ from . import workloads as W
 NAMES = (
     "f0_fib_delta f0_edge_delta f0_reach_delta f0_waypoint_delta f0_batch_counts "
     "n1_igp_distance n1_igp_distance_rounds n1_igp_fib n1_link_down_fib_delta n1_cost_change_fib_delta n1_all_pairs_reach n1_reach_delta n1_reach_survives_single_failure n1_lost_by_failure n1_pairs_moved_by_failure n1_acl_reach n1_acl_reach_delta n1_balance_moved_by_failure n1_waypoint_survives "
-    "n2_bgp_best_path_len n2_bgp_fib n2_multipath_fib n2_bgp_rounds n2_bgp_rounds_cascade n2_load_balance n2_load_balance_delta n2_survives_single_failure n3_reach_survives_single_failure "
+    "n2_bgp_best_path_len n2_bgp_fib n2_multipath_fib n2_load_balance n2_load_balance_delta n2_survives_single_failure n3_reach_survives_single_failure "
     "n4_fib_snapshot n4_fib_delta n4_paired_updates n4_rule_effects n4_transfer_sizes n4_batched_triples n4_atoms n4_ec_count n4_ec_update n4_class_partition n4_lpm_lookup n4_acl_first_match "
     "n5_hourly_churn n5_churn_shares n5_failure_median n5_sessions n5_asof_cost n6_external_routes n6_external_fib select_best select_best_cascade select_multipath n7_line_changes w1_update_sizes w1_snapshot_changes w1_change_shares w1_update_cube w8_snapshots w8_update_sizes w8_trace n8_page_graph"
 ).split()
@@ -280,7 +280,6 @@ stop AS MATERIALIZED (SELECT s_suppkey AS k, u, v, arg_min(permit, j) AS permit,
     q["n2_bgp_fib"] = f"{n2}, {_bgp_fib('fa', 'd', 'links')} SELECT {FIB_COLS} FROM fa"
     q["n2_multipath_fib"] = f"{n2}, {_bgp_fib('fa', 'd', 'links', all_hops=True)} SELECT {FIB_COLS} FROM fa"
     down = "SELECT * FROM links WHERE NOT (u IN (0, 4) AND v IN (0, 4))"
-    q["n2_bgp_rounds"] = q["n2_bgp_rounds_cascade"] = q["n2_bgp_fib"]
     for kind, tables in _n2_changes().items():
         q[f"n2_{kind}_fib_delta"], q[f"n2_{kind}_edge_delta"], q[f"n2_{kind}_reach_delta"] = _n2_fib(tables), _n2_edges(tables), _n2_reach(tables)
     q["n6_external_fib"] = f"""{n2},
