@@ -584,7 +584,7 @@ def test_pipeline_against_brute_force(spark, tmp_path):
         labels.append((i, 0 if bad else 1, 0))
     rows.append((200, rows[1][1], "en", "s", 0))
     bench = words(r, 9)
-    rows.append((201, f"{words(r, 30)} {bench} {words(r, 10)}.", "en", "s", 0))
+    rows.append((201, f"{words(r, 30)} {bench} {words(r, 20)}.\n{words(r, 20)}.", "en", "s", 0))  # of good quality, so that it gets to the stage
     rows.append((202, f"{words(r, 30)} password=b7db7aa4a5fcc78305 {words(r, 30)}.\n{words(r, 20)}.", "en", "s", 0))
     spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
     spark.createDataFrame(labels, LABELS).write.parquet(f"{tmp_path}/labels.parquet")
