@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -65,6 +67,27 @@ def words(texts: pa.ChunkedArray | pa.Array | list, table: np.ndarray = BLANKS)
     return out, np.searchsorted(st, offsets)
 
 
+def beginnings(some: list[str], table: np.ndarray = BLANKS) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Hashes of all beginnings of the words, as `words` has them, by running sums: the work follows their length.
+
+    The words are not empty and of ASCII characters that the table keeps. About `PIECE` bytes at a time come as the hashes,
+    the length of each beginning, and where those of each word begin.
+    """
+    ends = np.cumsum([len(w) for w in some])
+    a = 0
+    while a < len(some):
+        b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + PIECE, "right")))
+        kind = table[np.frombuffer("".join(some[a:b]).encode("ascii"), np.uint8)]
+        n = np.diff(ends[a:b], prepend=ends[a - 1] if a else 0)
+        s = np.cumsum(n) - n
+        at = np.arange(len(kind)) - np.repeat(s, n)
+        run = np.cumsum(kind * _COEF[at & 0xFFFF], dtype=np.uint64)
+        out = mix(run - np.repeat(np.append(np.uint64(0), run[s[1:] - 1]), n))
+        out[out == 0] = 1
+        yield out, at + 1, s
+        a = b
+
+
 def planes(x: np.ndarray) -> bytes:
     """Sorted integers as differences, byte by byte, compressed."""
     d = np.diff(x, prepend=np.uint64(0))
