@@ -89,8 +89,13 @@ def top_k(df: DataFrame, by: list[str], order: list, k: int) -> DataFrame:
     return df.withColumn("_n", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("_n") <= k).drop("_n")
 
 
-def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 16) -> DataFrame:
-    """Inner join with the left side's keys spread over `salts` parts; the right side is repeated for each."""
+def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 16, tasks: int | None = None) -> DataFrame:
+    """Inner join with the left side's keys spread over `salts` parts; the right side is repeated for each.
+
+    tasks: by merging in so many tasks, however small the sides are; for few rows with many matches.
+    """
     a = left.withColumn("_s", F.pmod(F.xxhash64(*left.columns), F.lit(salts)))
     b = right.withColumn("_s", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
+    if tasks is not None:
+        a, b = a.repartition(tasks, *on, "_s"), b.hint("merge")  # else the repeated side is broadcast, which is small in its files only
     return a.join(b, [*on, "_s"]).drop("_s")

@@ -8,12 +8,14 @@ Prefixes only come back in by a join with their units.
 from __future__ import annotations
 
 import json
+from collections import defaultdict
 from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..operators.joins import salted_join
 from ..state import staged
 from . import routing
 
@@ -161,6 +163,68 @@ def survive(lost: DataFrame) -> DataFrame:
     return lost.groupBy("src", "lo", "plen").agg(F.max("scenario").alias("s")).where("s = 0").select("src", "lo", "plen")
 
 
+def resilient_parts(pairs: list[tuple[int, int]]) -> dict[int, int]:
+    """{node: part} of distinct links between two nodes: nodes of a part stay connected whichever one link fails, others don't.
+
+    A link outside a spanning forest closes a cycle with the tree path between its ends, so none of these fails alone:
+    the path's nodes become one part. Each tree link is merged once, so the work follows the links.
+    """
+    near = defaultdict(list)
+    for a, b in pairs:
+        near[a].append(b)
+        near[b].append(a)
+    up, depth = {}, {}
+    for start in near:
+        if start in depth:
+            continue
+        up[start], depth[start], level = start, 0, [start]
+        while level:
+            after = []
+            for n in level:
+                for x in near[n]:
+                    if x not in depth:
+                        up[x], depth[x] = n, depth[n] + 1
+                        after.append(x)
+            level = after
+    top = {n: n for n in near}  # towards the highest node of the part
+
+    def find(n: int) -> int:
+        while top[n] != n:
+            top[n] = n = top[top[n]]
+        return n
+
+    for a, b in pairs:
+        if up[a] == b or up[b] == a:
+            continue
+        a, b = find(a), find(b)
+        while a != b:
+            if depth[a] < depth[b]:
+                a, b = b, a
+            top[a] = up[a]
+            a = find(a)
+    return {n: find(n) for n in near}
+
+
+def survivors(pairs: DataFrame, by: str) -> DataFrame:
+    """(by, src, dst): node pairs of each network of pairs(by, a, b) that stay connected under every single link failure.
+
+    What `survive(lost_by_link(...))` holds for loopbacks in an IGP without policies and access lists, where reaching is
+    being connected, but without a simulation of each destination under each failure. The links of a network are
+    searched in one task; pairs are spread over all.
+    """
+    e = pairs.select(by, F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        if len(pdf) > routing.MAX_FACT_ROWS:
+            raise ValueError(f"more than {routing.MAX_FACT_ROWS} links of one network; split it by area first")
+        found = resilient_parts(list(zip(pdf["a"].tolist(), pdf["b"].tolist())))
+        return pd.DataFrame({by: pdf[by].iloc[0], "part": found.values(), "src": found.keys()})
+
+    parts = staged(e.groupBy(by).applyInPandas(run, f"{by} bigint, part bigint, src bigint"), "parts")
+    both = salted_join(parts, parts.withColumnRenamed("src", "dst"), [by, "part"], tasks=routing._parts(pairs.sparkSession, None))
+    return both.where("src <> dst").select(by, "src", "dst")
+
+
 def _path(best: dict, node: int) -> tuple:
     """Next hops from a node on, by first best routes."""
     out = [node]

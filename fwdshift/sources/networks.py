@@ -6,8 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import ip
-from ..operators.joins import global_rank
-from ..state import table
+from ..state import staged, table
 
 LOCAL = 100  # port towards hosts
 SUPPLIER_NET = 167772160  # 10.0.0.0
@@ -110,16 +109,23 @@ def fat_tree_speakers(links: DataFrame, max_paths: int = 1) -> DataFrame:
     return links.select(F.col("u").alias("node")).distinct().select("node", (F.col("node") + 64512).alias("asn"), F.col("node").alias("router_id"), F.lit(max_paths).alias("max_paths"))
 
 
+def provider_pairs(spark: SparkSession, d: str, regions: list[int]) -> DataFrame:
+    """(region, a, b) of N3: for each region's suppliers a chain by key and the n/2 pairs that share most orders. All regions in one pass over lineitem."""
+    n = table(spark, d, "nation").where(F.col("n_regionkey").isin(regions)).select(F.col("n_nationkey").alias("s_nationkey"), F.col("n_regionkey").cast("bigint").alias("region"))
+    s = table(spark, d, "supplier").select(F.col("s_suppkey").cast("bigint").alias("a"), "s_nationkey").join(F.broadcast(n), "s_nationkey").select("region", "a")
+    # a window a region: whoever simulates or searches a network has its nodes in one task anyway
+    chain = s.withColumn("b", F.lead("a").over(Window.partitionBy("region").orderBy("a"))).where("a is not null and b is not null")
+    li = table(spark, d, "lineitem").select("l_orderkey", F.col("l_suppkey").cast("bigint").alias("a")).join(s, "a").distinct()
+    common = li.join(li.withColumnRenamed("a", "b"), ["region", "l_orderkey"]).where("a < b").groupBy("region", "a", "b").agg(F.count("*").alias("n"))
+    common, out = staged(common, "n3-common"), chain
+    for r in s.groupBy("region").count().collect():  # a row a region
+        out = out.unionByName(common.where(F.col("region") == r["region"]).orderBy(F.desc("n"), "a", "b").limit(r["count"] // 2).select("region", "a", "b"))
+    return out.distinct()
+
+
 def provider_links(spark: SparkSession, d: str, region: int) -> DataFrame:
-    """N3: suppliers of a region; a chain by key and the n/2 pairs that share most orders."""
-    s = table(spark, d, "supplier").select("s_suppkey", "s_nationkey").join(F.broadcast(table(spark, d, "nation").where(F.col("n_regionkey") == region).select(F.col("n_nationkey").alias("s_nationkey"))), "s_nationkey").select("s_suppkey")
-    n = s.count()
-    ranked = global_rank(s, "s_suppkey")
-    chain = ranked.select(F.col("s_suppkey").alias("a"), (F.col("_rank") + 1).alias("_rank")).join(ranked.withColumnRenamed("s_suppkey", "b"), "_rank").select("a", "b")
-    li = table(spark, d, "lineitem").select("l_orderkey", F.col("l_suppkey").alias("s_suppkey")).distinct().join(s, "s_suppkey", "left_semi")
-    pairs = li.withColumnRenamed("s_suppkey", "a").join(li.withColumnRenamed("s_suppkey", "b"), "l_orderkey").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
-    top = pairs.orderBy(F.desc("n"), "a", "b").limit(n // 2).select("a", "b")
-    return with_ports(chain.unionByName(top).distinct().withColumn("cost", F.lit(1)))
+    """N3 of one region as links with ports, cost 1."""
+    return with_ports(provider_pairs(spark, d, [region]).select("a", "b", F.lit(1).alias("cost")))
 
 
 def rule_log(spark: SparkSession, d: str) -> DataFrame:
